@@ -12,6 +12,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 #: Bytes that end a word: white space x20, x09-x0D.
 SPACE = np.zeros(256, bool)
@@ -72,7 +73,7 @@ def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = 4 << 20) ->
     """Slices of a batch with about `limit` text bytes each; a longer document is a slice alone."""
     if not batch.num_rows:
         return
-    sizes = pa.compute.fill_null(pa.compute.binary_length(batch.column(batch.schema.get_field_index(column))), 0).to_numpy(zero_copy_only=False)
+    sizes = pc.fill_null(pc.binary_length(batch.column(batch.schema.get_field_index(column))), 0).to_numpy(zero_copy_only=False)
     low, total = 0, 0
     for i, size in enumerate(sizes):
         if i > low and total + size > limit:
