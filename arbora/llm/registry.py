@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
-from . import packing
+from . import decontaminate, language, lines, packing, rules
 
 QUERIES = {
     "op2_packing": packing.op2_packing,
+    "op4_language": language.op4_language,
+    "op5_decontamination": decontaminate.op5_decontamination,
+    "op7_line_dedup": lines.op7_line_dedup,
+    "op9_quality_rules": rules.op9_quality_rules,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op7_line_dedup": lines.ORACLE,
+}
