@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import decontaminate, language, lines, packing, rules
+from . import decontaminate, language, lines, packing, quality, rules
 
 QUERIES = {
+    "op1_quality_classifier": quality.op1_quality_classifier,
     "op2_packing": packing.op2_packing,
     "op4_language": language.op4_language,
     "op5_decontamination": decontaminate.op5_decontamination,
