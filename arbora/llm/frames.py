@@ -51,9 +51,13 @@ def planned_buckets(docs: DataFrame, bucket_bytes: int) -> int:
     return max(1, least, math.ceil(text_bytes(docs) / bucket_bytes))
 
 
-def bucketed(docs: DataFrame, n: int) -> DataFrame:
-    """doc_id, text, bucket: rows with one doc_id share a bucket; a bucket is one unit of later work."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("bucket", F.pmod(F.xxhash64("doc_id"), F.lit(n)).cast("int")).repartition(n, "bucket")
+def bucketed(docs: DataFrame, n: int, **more) -> DataFrame:
+    """doc_id, text, `more` and bucket: rows with one doc_id share a bucket, the unit of later work.
+
+    Every user of one such frame reads the same shuffle of the texts.
+    """
+    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *(c.alias(k) for k, c in more.items()))
+    return plain.withColumn("bucket", F.pmod(F.xxhash64("doc_id"), F.lit(n)).cast("int")).repartition(n, "bucket")
 
 
 def range_bits(n: int) -> int:

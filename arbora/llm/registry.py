@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, language, lines, packing, quality, rules
+from . import decontaminate, language, lines, packing, quality, rules, scoring
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
@@ -11,6 +11,7 @@ QUERIES = {
     "op5_decontamination": decontaminate.op5_decontamination,
     "op7_line_dedup": lines.op7_line_dedup,
     "op9_quality_rules": rules.op9_quality_rules,
+    "op10_lm_scoring": scoring.op10_lm_scoring,
 }
 
 ORACLES: dict[str, str] = {
