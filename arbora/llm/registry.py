@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, language, lines, packing, quality, rules, scoring
+from . import decontaminate, language, lines, packing, quality, rules, scoring, substrings
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
@@ -10,6 +10,7 @@ QUERIES = {
     "op4_language": language.op4_language,
     "op5_decontamination": decontaminate.op5_decontamination,
     "op7_line_dedup": lines.op7_line_dedup,
+    "op8_substring_dedup": substrings.op8_substring_dedup,
     "op9_quality_rules": rules.op9_quality_rules,
     "op10_lm_scoring": scoring.op10_lm_scoring,
 }
