@@ -70,3 +70,45 @@ def cuts(keys: np.ndarray, bits: int) -> np.ndarray:
         return np.array([0, len(keys)])
     edges = np.arange(1, 1 << bits, dtype=np.uint64) << np.uint64(64 - bits)
     return np.concatenate(([0], np.searchsorted(keys, edges), [len(keys)]))
+
+
+def sum_arrays(parts: DataFrame, dtype, width: int = 16) -> dict[int, np.ndarray]:
+    """Sums of equal-length arrays (block int, data binary) by block number.
+
+    Added up as a stream in `width` tasks; the driver adds the `width` partial sums, so what it
+    holds depends on the array alone, not on the number of tasks that made parts.
+    """
+    import pyarrow as pa
+
+    def add(batches):
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for block, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                x = np.frombuffer(raw, dtype)
+                sums[block] = sums[block] + x if block in sums else x.copy()
+        if sums:
+            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([x.tobytes() for x in sums.values()], pa.binary())], names=["block", "data"])
+
+    out: dict[int, np.ndarray] = {}
+    for r in parts.repartition(width).mapInArrow(add, "block int, data binary").toLocalIterator():
+        x = np.frombuffer(r["data"], dtype)
+        out[r["block"]] = out[r["block"]] + x if r["block"] in out else x.copy()
+    return out
+
+
+def connected(edges: DataFrame, name: str = "labels") -> DataFrame:
+    """node, label: the least node of its component, for every end of an edge (a, b).
+
+    Labels go to the least label next to them, then to the label of their label, until none
+    changes; every step is written to shared storage.
+    """
+    both = settle(edges.select(F.explode(F.array(F.struct(F.col("a").alias("u"), F.col("b").alias("v")), F.struct(F.col("b").alias("u"), F.col("a").alias("v")))).alias("e")).select("e.u", "e.v").distinct(), name)
+    labels = settle(both.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("m")).select("node", F.least("node", "m").alias("label")), name)
+    while True:
+        near = both.join(labels, both["v"] == labels["node"]).groupBy("u").agg(F.min("label").alias("m"))
+        step = labels.join(near, labels["node"] == near["u"]).select("node", F.col("label").alias("old"), F.least("label", "m").alias("label"))
+        jump = step.select(F.col("node").alias("n2"), F.col("label").alias("l2"))
+        step = settle(step.join(jump, step["label"] == jump["n2"], "left").select("node", "old", F.least("label", F.coalesce("l2", "label")).alias("label")), name)
+        if step.where("label < old").isEmpty():
+            return step.select("node", "label")
+        labels = step.select("node", "label")

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, language, lines, packing, quality, rules, scoring, substrings
+from . import decontaminate, language, lines, packing, quality, rules, scoring, setjoin, substrings
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
     "op2_packing": packing.op2_packing,
+    "op3_jaccard_join": setjoin.op3_jaccard_join,
     "op4_language": language.op4_language,
     "op5_decontamination": decontaminate.op5_decontamination,
     "op7_line_dedup": lines.op7_line_dedup,

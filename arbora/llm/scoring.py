@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import text as T
-from .frames import bucketed, cuts, held_out, planned_buckets, range_bits, table
+from .frames import bucketed, cuts, held_out, planned_buckets, range_bits, sum_arrays, table
 
 CLASSES = 32
 ENDING_BITS, ENDING_DIM = 12, 32
@@ -111,20 +111,6 @@ def _slice(docs: DataFrame, n: int) -> DataFrame:
     return docs.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(31)), F.lit(SLICES)) == n)
 
 
-def _summed(parts: DataFrame) -> dict[int, np.ndarray]:
-    """Sums of float blocks by number; each block is added up on an executor."""
-
-    def add(group: pa.Table) -> pa.Table:
-        total = None
-        for raw in group.column("data").to_pylist():
-            x = np.frombuffer(raw, np.float32).astype(np.float64)
-            total = x if total is None else total + x
-        return pa.table({"block": pa.array([group.column("block")[0].as_py()], pa.int32()), "data": pa.array([total.tobytes()], pa.binary())})
-
-    rows = parts.groupBy("block").applyInArrow(add, "block int, data binary").collect()
-    return {r["block"]: np.frombuffer(r["data"], np.float64) for r in rows}
-
-
 def _emit(arrays: list[np.ndarray]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(range(len(arrays)), pa.int32()), pa.array([np.ascontiguousarray(a, np.float32).tobytes() for a in arrays], pa.binary())], names=["block", "data"])
 
@@ -153,7 +139,7 @@ def learn_classes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 counts += np.bincount(e, minlength=rows + 1)
         yield _emit([context, counts])
 
-    found = _summed(docs.select("text").mapInArrow(run, "block int, data binary"))
+    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float32)
     if not found:
         return np.ones(rows, np.int64), np.zeros(rows + 1)
     context, counts = found[0].reshape(rows, -1), found[1]
@@ -198,7 +184,7 @@ def gradient_round(docs: DataFrame, model: Model, rate: float, batch_tokens: int
         blocks = np.split(mine.weights * np.float32(seen), BLOCKS)
         yield _emit([*blocks, mine.bias * seen, np.array([seen])])
 
-    found = _summed(docs.select("text").mapInArrow(run, "block int, data binary"))
+    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float32)
     if not found or found[BLOCKS + 1][0] == 0:
         return model
     n = found[BLOCKS + 1][0]
