@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import text as T
-from .frames import table
+from .frames import settle, table
 
 GRAM = 5
 BLOCK_BYTES = 16 << 20
@@ -182,24 +182,57 @@ def summarise(hits: DataFrame) -> DataFrame:
     return hits.select("doc_id", "n_words", "spans", "items").mapInArrow(run, RESULT)
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    spark = docs.sparkSession
+def blocks(benchmark: DataFrame, window: int, block_bytes: int = BLOCK_BYTES) -> Iterator:
+    """The benchmark in broadcast blocks of bounded size, one at a time."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("item_id is not null and text is not null")
     size = items.agg(F.sum(F.octet_length("text")).alias("b"), F.count("*").alias("n")).first()
     n = max(1, math.ceil((size["b"] or 0) / block_bytes), math.ceil(size["n"] / 200_000))
-    hits = None
     for i in range(n):
         rows = [(r["item_id"], r["text"]) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == i).collect()]
-        found = find_hits(docs, spark.sparkContext.broadcast(build_block(rows, window)), everything=i == 0)
-        hits = (found, None) if hits is None else (hits[0], found if hits[1] is None else hits[1].unionByName(found))
-    base, more = hits
+        yield benchmark.sparkSession.sparkContext.broadcast(build_block(rows, window))
+
+
+def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """RESULT for every row."""
+    base = more = None
+    for block in blocks(benchmark, window, block_bytes):
+        found = find_hits(docs, block, everything=base is None)
+        if base is None:
+            base = found
+        else:
+            more = found if more is None else more.unionByName(found)
     if more is not None:
-        more = more.groupBy("doc_id", "text_hash").agg(F.flatten(F.collect_list("spans")).alias("more_spans"), F.flatten(F.collect_list("items")).alias("more_items"))
+        more = more.distinct().groupBy("doc_id", "text_hash").agg(F.flatten(F.collect_list("spans")).alias("more_spans"), F.flatten(F.collect_list("items")).alias("more_items"))
         base = base.alias("b").join(more.alias("m"), F.expr("b.doc_id <=> m.doc_id and b.text_hash = m.text_hash"), "left").selectExpr(
             "b.doc_id", "n_words", "concat(spans, coalesce(more_spans, array())) spans", "concat(items, coalesce(more_items, array())) items"
         )
     return summarise(base)
 
 
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The rows in which no window of the benchmark occurs, columns as they were."""
+    at = docs.columns.index("text")
+
+    def clean(block):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            known = block.value
+            for batch in batches:
+                for part in T.chunks(batch):
+                    words = T.find_words(*T.buffer(part.column(at)), T.NOT_ALNUM, lower=True)
+                    starts, _, _ = match_words(words, known)
+                    keep = np.ones(part.num_rows, bool)
+                    keep[np.searchsorted(words.first, starts, "right") - 1] = False
+                    yield part.filter(pa.array(keep))
+
+        return run
+
+    out, previous = docs, None
+    for block in blocks(benchmark, window, block_bytes):
+        if previous is not None:
+            out = settle(out, "decontaminated")  # so that a worker holds one block at a time
+        out, previous = out.mapInArrow(clean(block), docs.schema), block
+    return out
+
+
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))

@@ -302,9 +302,13 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """One document of each component (the least id), columns as they were."""
-    lead = jaccard_components(docs, percent).where("doc_id = component_id").select(F.col("doc_id").alias("_lead")).distinct()
-    return docs.join(lead, docs["doc_id"].cast("long") == lead["_lead"], "left_semi").dropDuplicates(["doc_id"])
+    """One document of each component (the least id), columns as they were; rows without id stay."""
+    found = settle(jaccard_components(docs, percent).select("doc_id", "component_id"), "set-kept")
+    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
+    kept = docs.join(gone, docs["doc_id"].cast("long") == gone["_gone"], "left_anti")
+    if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
+        return kept
+    return kept.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(kept.where("doc_id is null"))
 
 
 def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
