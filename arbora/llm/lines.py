@@ -3,9 +3,10 @@
 Keys are lines stripped of white space with A-Z lower-cased; only keys of `min_chars` code points
 and more count.  Keys travel as 128-bit hashes.  First each hash is summarised (documents that
 hold it, the largest of them); summaries are combined before they are shuffled, so a line of a
-third of all documents is no hot group.  The summaries of repeated keys are then range-partitioned
-by hash and merged with the occurrences in order of document and position; a key's occurrences in
-its keeper are its first, all later ones are dropped.  What goes back to a document is a sparse
+third of all documents is no hot group.  The summaries of the keys in most documents go to the
+occurrences as a bounded broadcast.  Where there are more keys, the rest are range-partitioned by
+hash and streamed with their occurrences in order of document and position.  An occurrence
+outside its key's keeper is dropped.  What goes back to a document is a sparse
 bitmap: one 64-bit word for each 64 lines of which any is dropped.  Text never moves with keys.
 
 Defined cases: null or empty text is one empty line and keeps it; rows that share a doc_id are one
@@ -15,14 +16,14 @@ place, so equal rows get equal results; other columns are ignored; an empty tabl
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .frames import table
+from .frames import settle, table
 
 BLANK = " \t\n\x0b\x0c\r"
 UPPER, LOWERED = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-#: Dropped-line summaries up to this many rows are broadcast (24 bytes each).
+#: So many key summaries are broadcast at most (24 bytes each).
 BROADCAST_ROWS = 200_000
 
 
@@ -47,17 +48,36 @@ def occurrences(docs: DataFrame, min_chars: int) -> DataFrame:
 
 
 def repeated_keys(lines: DataFrame, min_docs: int) -> DataFrame:
-    """h, g, keeper: keys held by at least `min_docs` documents."""
+    """h, g, n, keeper: keys held by at least `min_docs` documents."""
     pairs = lines.groupBy("h", "g", "doc_id").agg(F.lit(1).alias("one"))
     found = pairs.groupBy("h", "g").agg(F.count("one").alias("n"), F.max("doc_id").alias("keeper"))
-    return found.where(F.col("n") >= min_docs).select("h", "g", "keeper")
-
-
-def line_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
+    return found.where(F.col("n") >= min_docs)
+
+
+def later_occurrences(lines: DataFrame, keys: DataFrame, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
+    """doc_id, i of the occurrences that are not in their key's keeper.
+
+    The keys in most documents, at most `broadcast_rows` of them, are broadcast.  Only when there
+    are more keys, the others meet their occurrences in ranges of the hash, in order of document
+    and position; what is left in them is in few documents each, so no range is hot.
+    """
+    hot = settle(keys.orderBy(F.desc("n"), "h", "g").limit(broadcast_rows), "line-keys")
+    few = F.broadcast(hot.select("h", "g", "keeper"))
+    gone = lines.join(few, ["h", "g"]).where("doc_id < keeper").select("doc_id", "i")
+    if hot.count() < broadcast_rows:
+        return gone
+    rest = keys.join(F.broadcast(hot.select("h", "g")), ["h", "g"], "left_anti").select("h", "g", "keeper", F.lit(None).cast("long").alias("doc_id"), F.lit(-1).alias("i"))
+    cold = lines.join(F.broadcast(hot.select("h", "g")), ["h", "g"], "left_anti").select("h", "g", F.lit(None).cast("long").alias("keeper"), "doc_id", "i")
+    w = Window.partitionBy("h", "g").orderBy(F.asc_nulls_first("doc_id"), "i").rowsBetween(Window.unboundedPreceding, 0)
+    n = int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    merged = rest.unionByName(cold).repartitionByRange(n, "h", "g").withColumn("keeper", F.first("keeper", ignorenulls=True).over(w))
+    return gone.unionByName(merged.where("doc_id < keeper").select("doc_id", "i"))
+
+
+def line_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
     """doc_id, dropped: map of word number to the bits of its dropped lines; only documents that drop."""
     lines = occurrences(docs, min_chars)
-    keys = repeated_keys(lines, min_docs)
-    gone = lines.join(keys, ["h", "g"]).where("doc_id < keeper")
+    gone = later_occurrences(lines, repeated_keys(lines, min_docs), broadcast_rows)
     words = gone.groupBy("doc_id", F.expr("i div 64").cast("int").alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(i % 64 as int))")).alias("bits"))
     return words.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("w", "bits"))).alias("dropped"))
 
@@ -80,11 +100,14 @@ def kept_lines(text: Column, dropped: Column) -> Column:
 
 
 def dedup_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
-    """The documents (all columns) without their dropped lines."""
+    """The documents (all columns) without their dropped lines; an n_chars column follows the text."""
     others = tuple(docs.columns)
     marked = keep_bitmaps(docs, min_chars, min_docs, others)
     changed = F.when(F.col("dropped").isNull(), F.col("text")).otherwise(F.array_join(kept_lines(F.col("text"), F.col("dropped")), "\n"))
-    return marked.withColumn("text", changed).select(*others)
+    out = marked.withColumn("text", changed)
+    if "n_chars" in others:
+        out = out.withColumn("n_chars", F.when(F.col("dropped").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
+    return out.select(*others)
 
 
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
