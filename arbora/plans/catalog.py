@@ -234,6 +234,11 @@ _add("m_cut_dendrogram", _m_cut, O.mutual_rounds(_replace(WORKLOADS["points"], t
 _add("d_inequality_violations", _stage(WORKLOADS["points"], lambda e, k, w: G.inequality_violations(e, k).agg(F.count("*").alias("violations"))), "select 0::bigint as violations")
 _add("d_triangle_violations", _stage(WORKLOADS["points"], lambda e, k, w: G.triangle_violations(e, k).agg(F.count("*").alias("violations"))), "select 0::bigint as violations")
 
+from . import surface as _surface  # noqa: E402
+
+QUERIES |= _surface.QUERIES
+ORACLES |= _surface.ORACLES
+
 
 def entry(spark, folder):
     return _cluster(WORKLOADS["points"], "capped")(spark, folder)
