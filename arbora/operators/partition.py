@@ -35,19 +35,22 @@ def edge_lists(edges: DataFrame, linkage: Linkage, k_l: int) -> DataFrame:
     return cut.select("v", "size", "nbrs", _far(F.col("nbrs"), F.col("more"), linkage.delta).alias("far"))
 
 
-def members(lists: DataFrame, theta: int, k_n: int, hub_rows: DataFrame | None = None) -> DataFrame:
-    """hub, member: each hub with its nearest k_n neighbours that are not beyond theta."""
-    if hub_rows is None:
-        hub_rows = hubs(lists.select("v", F.col("nbrs")[0]["u"].alias("u"), F.col("nbrs")[0]["w"].alias("w")), theta)
+def members(lists: DataFrame, theta: int, k_n: int, near_only: bool = False) -> DataFrame:
+    """hub, member: each hub with its nearest k_n neighbours; near_only leaves out those beyond theta.
+
+    A smaller partition can only merge less, never wrongly: near_only trades rounds for shuffle.
+    """
+    hub_rows = hubs(lists.select("v", F.col("nbrs")[0]["u"].alias("u"), F.col("nbrs")[0]["w"].alias("w")), theta)
     own = hub_rows.select(F.col("hub").alias("v")).join(lists.select("v", "nbrs"), "v")
-    near = F.transform(F.filter(F.slice("nbrs", 1, k_n), lambda e: e["w"]["dist"] <= theta), lambda e: e["u"])
+    close = F.slice("nbrs", 1, k_n)
+    near = F.transform(F.filter(close, lambda e: e["w"]["dist"] <= theta) if near_only else close, lambda e: e["u"])
     return own.select(F.col("v").alias("hub"), F.explode(F.concat(F.array("v"), near)).alias("member"))
 
 
-def capped_partitions(edges: DataFrame, linkage: Linkage, theta: int, k_n: int = 500, k_l: int = 500) -> DataFrame:
+def capped_partitions(edges: DataFrame, linkage: Linkage, theta: int, k_n: int = 500, k_l: int = 500, near_only: bool = False) -> DataFrame:
     """hub, member, size, nbrs, far with at most k_n + 1 members and k_l edges each."""
     lists = edge_lists(edges, linkage, k_l)
-    return members(lists, theta, k_n).join(lists.withColumnRenamed("v", "member"), "member").select(*PARTS.split(", "))
+    return members(lists, theta, k_n, near_only).join(lists.withColumnRenamed("v", "member"), "member").select(*PARTS.split(", "))
 
 
 def radii(edges: DataFrame, linkage: Linkage, factor: int = 10) -> DataFrame:

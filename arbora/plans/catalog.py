@@ -76,7 +76,7 @@ for _name in ("points", "copurchase"):
     _add(
         f"s_{_name}_capped_members",
         _stage(_w, lambda e, k, w: P.members(P.edge_lists(e, k, w.caps[1]), w.theta, w.caps[0])),
-        _g + f"select lo as hub, lo as member from mutual union all select m.lo, ranked.u from mutual m join ranked on ranked.v = m.lo where r <= {min(_kn, _kl)} and ranked.dist <= {_w.theta}",
+        _g + f"select lo as hub, lo as member from mutual union all select m.lo, ranked.u from mutual m join ranked on ranked.v = m.lo where r <= {min(_kn, _kl)}",
     )
     _add(
         f"s_{_name}_edge_lists",
@@ -193,7 +193,7 @@ _add("m_partition_footprint", _stage(WORKLOADS["points"], lambda e, k, w: M.part
 _add("m_partition_overlap", _stage(WORKLOADS["points"], lambda e, k, w: M.overlap(P.capped_partitions(e, k, w.theta, *w.caps))))
 _g = O.graph(WORKLOADS["points"])
 _w = WORKLOADS["points"]
-ORACLES["m_partition_overlap"] = _g + f", parts as (select lo as hub, lo as member from mutual union all select m.lo, ranked.u from mutual m join ranked on ranked.v = m.lo where r <= {_w.caps[0]} and ranked.dist <= {_w.theta}) select count(*) as copies, count(distinct member) as clusters from parts"
+ORACLES["m_partition_overlap"] = _g + f", parts as (select lo as hub, lo as member from mutual union all select m.lo, ranked.u from mutual m join ranked on ranked.v = m.lo where r <= {_w.caps[0]}) select count(*) as copies, count(distinct member) as clusters from parts"
 
 
 def _m_same(s, d):

@@ -83,9 +83,9 @@ def cluster_one_merge_rounds(edges: DataFrame, items: DataFrame, theta: int, lin
     return _loop(edges, items, theta, linkage, step, max_rounds, False)
 
 
-def hub_partitions(edges: DataFrame, linkage: G.Linkage, theta: int, kind: str = "capped", k_n: int = 500, k_l: int = 500, factor: int = 10, parts: int = 8) -> DataFrame:
+def hub_partitions(edges: DataFrame, linkage: G.Linkage, theta: int, kind: str = "capped", k_n: int = 500, k_l: int = 500, factor: int = 10, parts: int = 8, near_only: bool = False) -> DataFrame:
     if kind == "capped":
-        return P.capped_partitions(edges, linkage, theta, k_n, k_l)
+        return P.capped_partitions(edges, linkage, theta, k_n, k_l, near_only)
     if kind == "radius":
         return P.radius_partitions(edges, linkage, theta, factor)
     if kind == "random":
@@ -93,7 +93,7 @@ def hub_partitions(edges: DataFrame, linkage: G.Linkage, theta: int, kind: str =
     raise ValueError(f"unknown partitions {kind}")
 
 
-def cluster_hub_rounds(edges: DataFrame, items: DataFrame, theta: int, linkage: G.Linkage, kind: str = "capped", k_n: int = 500, k_l: int = 500, factor: int = 10, parts: int = 8, max_rounds: int = 10_000, prune: bool = False, presplit: bool = False, measure: bool = False) -> Clustering:
+def cluster_hub_rounds(edges: DataFrame, items: DataFrame, theta: int, linkage: G.Linkage, kind: str = "capped", k_n: int = 500, k_l: int = 500, factor: int = 10, parts: int = 8, max_rounds: int = 10_000, prune: bool = False, presplit: bool = False, measure: bool = False, near_only: bool = False) -> Clustering:
     """Each round merges, inside partitions around hubs, all that is certain to be right.
 
     Random partitions may find nothing in a round; mutual pairs are merged then, so it ends.
@@ -105,7 +105,7 @@ def cluster_hub_rounds(edges: DataFrame, items: DataFrame, theta: int, linkage:
         return Clustering(membership_of(materialise(dendrogram(edges, theta, linkage, by_component=True), "dendrogram"), items), edges)
 
     def step(live: DataFrame):
-        p = hub_partitions(live, linkage, theta, kind, k_n, k_l, factor, parts)
+        p = hub_partitions(live, linkage, theta, kind, k_n, k_l, factor, parts, near_only)
         facts = {}
         if measure:
             p = materialise(p, "parts")
