@@ -14,8 +14,8 @@ leader shares its answers, and pairs inside a component are never made.  The oth
 across components, unless the known overlaps of both with the leader rule the pair out: the
 distance of two sets is at least the difference of their distances to a third.
 
-Sets travel to a comparison by joins on the pair's ends; only the sets that entered a list with
-another are rebuilt.  Components come from repeated joins of labels (frames.connected).
+A comparison meets at one set's home, salted where it has many partners; only sets that size and
+position leave a partner are made anew, from the texts of their representatives.  Components come from repeated joins of labels (frames.connected).
 
 Defined cases: null or empty text has no set, links with nothing and is its own component; fewer
 than four words are one shingle; rows that share a doc_id are one document per row with the same
@@ -39,7 +39,7 @@ PERCENT = 85
 TABLE_BITS = 20
 FLUSH = 1 << 20
 RANGE_BYTES = 16 << 20
-#: Ids of sets to rebuild are broadcast up to this many (8 bytes each), else joined by a shuffle.
+#: Routes of sets are broadcast up to this many (about 40 bytes each), else joined by a shuffle.
 BROADCAST_ROWS = 300_000
 
 
@@ -135,7 +135,30 @@ def posting_runs(docs: DataFrame, counts, bits: int, percent: int) -> DataFrame:
     return docs.select("text").mapInArrow(run, "range int, token binary, sig binary, n binary, pos binary")
 
 
-def shared_lists(runs: DataFrame) -> DataFrame:
+def _with_partner(token: np.ndarray, n: np.ndarray, pos: np.ndarray, percent: int) -> np.ndarray:
+    """Entries that size and position let reach the overlap with some entry of their list.
+
+    Compared at every distance within the list up to 64; longer lists keep what is left over.
+    """
+    out = np.zeros(len(token), bool)
+    n = n.astype(np.int64)
+    left = n - pos
+    for step in range(1, 65):
+        if step >= len(token):
+            break
+        same = np.flatnonzero(token[step:] == token[:-step])
+        if not len(same):
+            return out
+        a, b = same, same + step
+        ok = 100 * np.minimum(n[a], n[b]) >= percent * np.maximum(n[a], n[b])
+        ok &= np.minimum(left[a], left[b]) * (100 + percent) >= percent * (n[a] + n[b])
+        out[a[ok]] = out[b[ok]] = True
+    begin = np.flatnonzero(np.append(True, token[1:] != token[:-1]))
+    size = np.diff(np.append(begin, len(token)))
+    return out | np.repeat(size > 64, size)
+
+
+def shared_lists(runs: DataFrame, percent: int) -> DataFrame:
     """list, sig, n, pos: the entries of all lists that hold more than one set."""
 
     def merge(group: pa.Table) -> pa.Table:
@@ -147,7 +170,9 @@ def shared_lists(runs: DataFrame) -> DataFrame:
         token, sig, n, pos = token[new], sig[new], n[new], pos[new]
         same = np.zeros(len(token) + 1, bool)
         same[1:-1] = token[1:] == token[:-1]
-        keep = same[1:] | same[:-1]
+        keep = np.flatnonzero(same[1:] | same[:-1])
+        token, sig, n, pos = token[keep], sig[keep], n[keep], pos[keep]
+        keep = _with_partner(token, n, pos, percent)
         return pa.table({"list": pa.array(token[keep].view(np.int64)), "sig": pa.array(sig[keep]), "n": pa.array(n[keep]), "pos": pa.array(pos[keep])})
 
     return runs.groupBy("range").applyInArrow(merge, "list long, sig long, n int, pos int")
@@ -231,40 +256,60 @@ def _pair_batch(out: list[np.ndarray]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(rows[:, 0]), pa.array(rows[:, 1])], names=["a", "b"])
 
 
-def rebuilt_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """sig, items: the sets of the wanted representatives (doc_id, sig)."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in T.chunks(batch):
-                h, first = shingle_sets(part.column(0))
-                yield pa.RecordBatch.from_arrays([pa.array(signatures(h, first)), pa.array([h[a:b].tobytes() for a, b in zip(first[:-1], first[1:], strict=True)], pa.binary()), part.column(1)], names=["sig", "items", "want"])
+def routes(pairs: DataFrame, first: DataFrame, group: int = 4096) -> DataFrame:
+    """_id, want, homes: which document's set goes where.
 
-    small = wanted.count() <= BROADCAST_ROWS
-    right = wanted.select(F.col("doc_id").alias("_id"), F.col("sig").alias("want"))
-    rows = docs.join(F.broadcast(right) if small else right, F.col("doc_id") == F.col("_id")).select("text", "want")
-    # rows that share an id may hold other texts
-    return rows.mapInArrow(run, "sig long, items binary, want long").where("sig = want").drop("want").dropDuplicates(["sig"])
+    A pair meets at home (a, salt); b goes to one salt of a, a itself to all of them, and there is
+    one salt for each `group` partners, so no set draws all its partners to one place.
+    """
+    many = pairs.groupBy("a").agg((F.floor(F.count("*") / group) + 1).cast("int").alias("salts"))
+    salted = pairs.join(many, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("salts")).cast("int").alias("salt"))
+    own = many.select(F.col("a").alias("sig"), F.col("a").alias("home"), F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"))
+    both = salted.select(F.col("b").alias("sig"), F.col("a").alias("home"), "salt").unionByName(own)
+    sent = both.groupBy("sig").agg(F.collect_list(F.struct("home", "salt")).alias("homes"))
+    return sent.join(first, "sig").select(F.col("doc_id").alias("_id"), F.col("sig").alias("want"), "homes")
 
 
-def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """a, b, common, n_a, n_b."""
+def overlaps(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
+    """a, b, common, n_a, n_b of the pairs; the sets are made anew from the representatives' texts."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            common, n_a, n_b = [], [], []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                p, q = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                both = np.concatenate([p, q])
-                both.sort(kind="stable")
-                common.append(int((both[1:] == both[:-1]).sum()))
-                n_a.append(len(p))
-                n_b.append(len(q))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(common, pa.int64()), pa.array(n_a, pa.int64()), pa.array(n_b, pa.int64())], names=["a", "b", "common", "n_a", "n_b"])
-
-    b = pairs.join(sets.select(F.col("sig").alias("b"), F.col("items").alias("items_b")), "b")
-    a = b.join(sets.select(F.col("sig").alias("a"), F.col("items").alias("items_a")), "a")
-    return a.select("a", "b", "items_a", "items_b").mapInArrow(run, "a long, b long, common long, n_a long, n_b long")
+            for part in T.chunks(batch):
+                h, at = shingle_sets(part.column(0))
+                sig = signatures(h, at)
+                # rows that share an id may hold other texts
+                right = np.flatnonzero(sig == part.column(1).to_numpy(zero_copy_only=False))
+                out: list[tuple] = []
+                homes = part.column(2).to_pylist()
+                for d in right.tolist():
+                    items = h[at[d] : at[d + 1]].tobytes()
+                    out += [(x["home"], x["salt"], int(sig[d]), items) for x in homes[d]]
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int32(), pa.int64(), pa.binary()), strict=True)], names=["home", "salt", "sig", "items"])
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, mine = None, np.zeros(0, np.uint64)
+        previous = None
+        for batch in batches:
+            rows = []
+            for home, salt, sig, items in zip(*(batch.column(i).to_pylist() for i in range(3)), batch.column(3), strict=True):
+                theirs = np.frombuffer(items.as_buffer(), np.uint64)
+                if sig == home:
+                    at, mine, previous = (home, salt), theirs.copy(), None
+                elif at == (home, salt) and sig != previous:  # repeated rows stand side by side
+                    both = np.concatenate([mine, theirs])
+                    both.sort(kind="stable")
+                    rows.append((home, sig, int((both[1:] == both[:-1]).sum()), len(mine), len(theirs)))
+                    previous = sig
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names=["a", "b", "common", "n_a", "n_b"])
+
+    sent = settle(routes(pairs, first), "set-routes")
+    small = sent.count() <= BROADCAST_ROWS
+    rows = docs.join(F.broadcast(sent) if small else sent, F.col("doc_id") == F.col("_id")).select("text", "want", "homes").mapInArrow(build, "home long, salt int, sig long, items binary")
+    ordered = rows.withColumn("other", F.col("sig") != F.col("home")).repartition("home", "salt").sortWithinPartitions("home", "salt", "other", "sig").select("home", "salt", "sig", "items")
+    return ordered.mapInArrow(meet, "a long, b long, common long, n_a long, n_b long")
 
 
 def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -276,20 +321,17 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     table_ = spark.sparkContext.broadcast(np.minimum(counts, 2**31 - 1).astype(np.int32))
     rows = every.where("data is null").select("doc_id", "n", "sig")
     n_ranges = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-text_bytes(docs) * 6 // (10 * RANGE_BYTES)))
-    lists = settle(shared_lists(posting_runs(docs, table_, range_bits(n_ranges), percent)), "set-lists")
-    first = rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("doc_id"))
-    wanted = settle(lists.select("sig").distinct().join(first, "sig").where("doc_id is not null"), "set-wanted")
-    sets = settle(rebuilt_sets(docs, wanted), "sets")
-
+    lists = settle(shared_lists(posting_runs(docs, table_, range_bits(n_ranges), percent), percent), "set-lists")
+    first = settle(rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("doc_id")), "set-first")
     linked = 100 * F.col("common") >= percent * (F.col("n_a") + F.col("n_b") - F.col("common"))
-    led = settle(overlaps(leader_pairs(lists, percent), sets), "set-led")
+    led = settle(overlaps(settle(leader_pairs(lists, percent), "set-pairs"), docs, first), "set-led")
     labels = connected(led.where(linked).select("a", "b"))
     lead = lists.groupBy("list").agg(F.min("sig").alias("lead"))
     near = led.select(F.col("a").alias("lead"), F.col("b").alias("sig"), (1 - F.col("common") / (F.col("n_a") + F.col("n_b") - F.col("common"))).alias("d"))
     known = lists.join(lead, "list").join(near, ["lead", "sig"], "left").join(labels.select(F.col("node").alias("sig"), "label"), "sig", "left")
     known = known.select("list", "sig", "n", "pos", F.coalesce("label", "sig").alias("label"), F.when(F.col("sig") == F.col("lead"), 0.0).otherwise(F.col("d")).alias("near"))
     done = led.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    more = settle(overlaps(cross_pairs(known, percent).join(done, ["a", "b"], "left_anti"), sets), "set-crossed")
+    more = settle(overlaps(settle(cross_pairs(known, percent).join(done, ["a", "b"], "left_anti"), "set-pairs"), docs, first), "set-crossed")
 
     links = settle(led.where(linked).select("a", "b").unionByName(more.where(linked).select("a", "b")), "set-links")
     ends = links.select(F.explode(F.array("a", "b")).alias("sig")).groupBy("sig").agg(F.count("*").alias("n_links"))
