@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .frames import settle, table
+from .frames import free_name, settle, table
 
 BLANK = " \t\n\x0b\x0c\r"
 UPPER, LOWERED = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -88,11 +88,12 @@ def is_dropped(dropped: Column, i: Column) -> Column:
     return F.coalesce(F.call_function("shiftright", word, (i % 64).cast("int")).bitwiseAND(F.lit(1)) == 1, F.lit(False))
 
 
-def keep_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, columns: tuple[str, ...] = ("doc_id", "text")) -> DataFrame:
-    """The rows with their bitmaps; null where a document keeps every line."""
-    bitmaps = line_bitmaps(docs, min_chars, min_docs).withColumnRenamed("doc_id", "_doc")
+def keep_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, columns: tuple[str, ...] = ("doc_id", "text"), name: str = "dropped") -> DataFrame:
+    """The rows with their bitmaps in a column `name`; null where a document keeps every line."""
+    key = free_name([*docs.columns, name], "_doc")
+    bitmaps = line_bitmaps(docs, min_chars, min_docs).select(F.col("doc_id").alias(key), F.col("dropped").alias(name))
     left = docs.select(*columns)
-    return left.join(bitmaps.hint("shuffle_hash"), left["doc_id"].cast("long") == bitmaps["_doc"], "left").drop("_doc")
+    return left.join(bitmaps.hint("shuffle_hash"), left["doc_id"].cast("long") == bitmaps[key], "left").drop(key)
 
 
 def kept_lines(text: Column, dropped: Column) -> Column:
@@ -102,11 +103,12 @@ def kept_lines(text: Column, dropped: Column) -> Column:
 def dedup_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
     """The documents (all columns) without their dropped lines; an n_chars column follows the text."""
     others = tuple(docs.columns)
-    marked = keep_bitmaps(docs, min_chars, min_docs, others)
-    changed = F.when(F.col("dropped").isNull(), F.col("text")).otherwise(F.array_join(kept_lines(F.col("text"), F.col("dropped")), "\n"))
-    out = marked.withColumn("text", changed)
+    name = free_name(docs.columns, "dropped")
+    gone = F.col(name)
+    out = keep_bitmaps(docs, min_chars, min_docs, others, name)
+    out = out.withColumn("text", F.when(gone.isNull(), F.col("text")).otherwise(F.array_join(kept_lines(F.col("text"), gone), "\n")))
     if "n_chars" in others:
-        out = out.withColumn("n_chars", F.when(F.col("dropped").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
+        out = out.withColumn("n_chars", F.when(gone.isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
     return out.select(*others)
 
 

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as ST
 
 from . import text as T
-from .frames import fold, held_out, table
+from .frames import fold, free_name, held_out, table
 
 BITS, DIM, NONZERO, SHAPE_DIM = 16, 32, 4, 24
 SAMPLE_ROWS, SAMPLE_BYTES = 6000, 40 << 20
@@ -200,12 +200,6 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, train, sample_rows: int
     return texts, ys
 
 
-def free_name(columns: list[str], name: str) -> str:
-    while name in columns:
-        name += "_"
-    return name
-
-
 def score_documents(docs: DataFrame, model: QualityModel, name: str = "score") -> DataFrame:
     """All columns of docs, and the score."""
     known = docs.sparkSession.sparkContext.broadcast(model)
