@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, language, lines, packing, quality, rules, scoring, setjoin, substrings
+from . import decontaminate, language, lines, packing, private, quality, rules, scoring, setjoin, substrings
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_jaccard_join": setjoin.op3_jaccard_join,
     "op4_language": language.op4_language,
     "op5_decontamination": decontaminate.op5_decontamination,
+    "op6_pii": private.op6_pii,
     "op7_line_dedup": lines.op7_line_dedup,
     "op8_substring_dedup": substrings.op8_substring_dedup,
     "op9_quality_rules": rules.op9_quality_rules,
