@@ -1,0 +1,69 @@
+"""Surrogates: nothing leaks, formats hold, one entity one surrogate, no two entities the same."""
+
+import re
+
+from arbora.llm import private
+
+SCHEMA = "doc_id long, text string, kinds string, _found int"
+
+
+def frame(spark, texts):
+    return spark.createDataFrame([(i, t, "x", 1) for i, t in enumerate(texts)], SCHEMA)
+
+
+def run(spark, texts):
+    df = private.with_surrogates(frame(spark, texts).select("doc_id", "text", "_found"))
+    assert df.columns == ["doc_id", "text", "_found", "n_entities", "kinds"]
+    return [df_row for df_row in df.orderBy("doc_id").collect()]
+
+
+def luhn(digits):
+    total = 0
+    for i, c in enumerate(reversed(digits)):
+        x = int(c) * (2 if i % 2 else 1)
+        total += x - 9 if x > 9 else x
+    return total % 10 == 0
+
+
+def test_types(spark):
+    texts = [
+        "Write to Anna.Berg+x@mail.example.com or call +1 (017) 555-7713, card 4929 3483 8514 6306.",
+        "anna.berg+x@MAIL.example.com; 4929348385146306; from 144.137.247.239, token = \"04dbebab91ab85687d33eeaaf9ac699e1188f962\".",
+        "DE89 3704 0044 0532 0130 00 and 078-05-1120; Frau Müller-Lang met Mr Tom Hill and Mrs Hill. Господин Иванов.",
+        None,
+        "",
+        "In 2024, 15 of 1300 people (3.5 %) came on 12.10.2024; version 1.2.3, nothing private here.",
+        "144.137.247.239",
+    ]
+    rows = run(spark, texts)
+    out = [r["text"] for r in rows]
+    assert [r["n_entities"] for r in rows] == [3, 4, 6, 0, 0, 0, 1]
+    assert rows[0]["kinds"] == ["card", "email", "phone"] and out[3] is None and out[4] == "" and out[5] == texts[5]
+    for secret in ("Anna", "Berg", "555-7713", "3483", "4929348385146306", "144.137.247.239", "04dbebab", "3704", "05-1120", "Müller", "Hill", "Иванов"):
+        assert not any(secret.lower() in (t or "").lower() for t in out)
+    assert re.fullmatch(r"Write to [A-Z][a-z]{3}\.[A-Z][a-z]{3}\+[a-z]@[a-z]{4}\.[a-z]{7}\.com or call \+1 \(\d{3}\) \d{3}-\d{4}, card 4\d{3} \d{4} \d{4} \d{4}\.", out[0])
+    card = re.search(r"4[0-9 ]{18}", out[0])[0].replace(" ", "")
+    assert luhn(card) and card in out[1]  # one entity in two spellings
+    assert re.search(r"\S+@\S+\.com", out[0])[0].lower() == re.search(r"\S+@[^;]+", out[1])[0].lower()
+    assert re.search(r"from ([\d.]+),", out[1])[1] == out[6]
+    assert re.search(r'token = "[0-9a-f]{40}"', out[1])
+    assert re.search(r"Frau [A-Z]\w+ met Mr (\w+) [A-Z]\w+ and Mrs [A-Z]\w+", out[2])[1] in private.GIVEN["male"]
+    assert re.search(r"Господин [А-Я][а-я]+", out[2])
+
+
+def test_distinct(spark):
+    real = [f"{i * 7919 % 1_000_000:06d}" for i in range(2500)]
+    rows = run(spark, [f"token = {x}" for x in real])
+    made = [r["text"].removeprefix("token = ") for r in rows]
+    assert len(set(made)) == len(set(real)) and not set(made) & set(real)
+
+
+def test_many_attempts_join(spark, monkeypatch):
+    monkeypatch.setattr(private, "LITERALS", 0)
+    real = [f"{i * 7919 % 1_000_000:06d}" for i in range(1500)]
+    made = [r["text"].removeprefix("token = ") for r in run(spark, [f"token = {x}" for x in real])]
+    assert len(set(made)) == 1500 and not set(made) & set(real)
+
+
+def test_empty_table(spark):
+    assert private.with_surrogates(frame(spark, []).drop("kinds")).count() == 0
