@@ -37,7 +37,7 @@ CLASSES = 32
 ENDING_BITS, ENDING_DIM = 12, 32
 TABLE_BITS = 14
 BLOCKS = 16
-SLICES = 16
+SLICES = 6
 SMOOTH = 0.1
 BUCKET_BYTES = 12 << 20
 END = np.uint64(0x5E17E5E17E5E17E5)
@@ -192,7 +192,7 @@ def gradient_round(docs: DataFrame, model: Model, rate: float, batch_tokens: int
     return Model(model.classes, weights.astype(np.float32), (found[BLOCKS] / n).astype(np.float32))
 
 
-def train(docs: DataFrame, rounds: int = 3, rate: float = 0.35) -> Model:
+def train(docs: DataFrame, rounds: int = 4, rate: float = 0.35) -> Model:
     classes, counts = learn_classes(_slice(docs, 0))
     prior = np.bincount(np.append(classes, END_CLASS), counts, CLASSES) + 1
     model = Model(classes, np.zeros((1 << TABLE_BITS, CLASSES), np.float32), np.log(prior / prior.sum()).astype(np.float32))
