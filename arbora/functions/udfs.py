@@ -5,10 +5,10 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import Row
+from pyspark.sql.types import DoubleType, LongType, Row
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def jaccard_pandas(a: pd.Series, b: pd.Series) -> pd.Series:
     """The same as functions.columns.jaccard, batch by batch."""
 
@@ -20,7 +20,7 @@ def jaccard_pandas(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([one(x, y) for x, y in zip(a, b, strict=True)], dtype="int64")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def spread(x: pd.Series) -> float:
     """Largest minus smallest of a group."""
     return float(x.max() - x.min()) if len(x) else 0.0
