@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, language, lines, packing, private, quality, rules, scoring, setjoin, substrings
+from . import decontaminate, language, lines, oracles, packing, private, quality, rules, scoring, setjoin, substrings
 
 QUERIES = {
     "op1_quality_classifier": quality.op1_quality_classifier,
@@ -18,5 +18,8 @@ QUERIES = {
 }
 
 ORACLES: dict[str, str] = {
+    "op3_jaccard_join": oracles.JACCARD,
+    "op5_decontamination": oracles.DECONTAMINATION,
     "op7_line_dedup": lines.ORACLE,
+    "op8_substring_dedup": oracles.SUBSTRINGS,
 }
