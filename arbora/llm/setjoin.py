@@ -9,10 +9,11 @@ only, so linked sets meet in a list.  List entries carry set size and position,
 whole blocks of a list are skipped when no size or position in them can still reach the overlap.
 Passages of many documents are at the end of the order and enter no list.
 
-Answers: in each list all sets are compared with the list's leader only.  What is linked to the
-leader shares its answers, and pairs inside a component are never made.  The others are compared
-across components, unless the known overlaps of both with the leader rule the pair out: the
-distance of two sets is at least the difference of their distances to a third.
+Answers: in each turn a set is compared with one partner of another component only, in the first
+turn with the leader of its lists.  What is linked shares its answers from then on: pairs inside a
+component are never made.  After the turns, all pairs of a list across components are compared,
+unless the known overlaps of both with the leader rule the pair out: the distance of two sets is
+at least the difference of their distances to a third.
 
 A comparison meets at one set's home, salted where it has many partners; only sets that size and
 position leave a partner are made anew, from the texts of their representatives.  Components come from repeated joins of labels (frames.connected).
@@ -25,6 +26,7 @@ id; null ids get a null component; an empty table gives no rows; other columns a
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -39,6 +41,8 @@ PERCENT = 85
 TABLE_BITS = 20
 FLUSH = 1 << 20
 RANGE_BYTES = 16 << 20
+#: Turns in which each set meets one partner, before what is left is compared in full.
+TURNS = 4
 #: Routes of sets are broadcast up to this many (about 40 bytes each), else joined by a shuffle.
 BROADCAST_ROWS = 300_000
 
@@ -178,39 +182,62 @@ def shared_lists(runs: DataFrame, percent: int) -> DataFrame:
     return runs.groupBy("range").applyInArrow(merge, "list long, sig long, n int, pos int")
 
 
-def reachable(n1, p1, n2, p2, percent: int):
-    """Whether two sets that first meet at these positions can still have the overlap (Columns)."""
-    need = F.ceil(percent * (n1 + n2) / (100.0 + percent) - 1e-9)
-    return (100 * F.least(n1, n2) >= percent * F.greatest(n1, n2)) & (1 + F.least(n1 - p1, n2 - p2) - 1 >= need)
+def _streamed(lists: DataFrame, columns: list, pairs, schema: str) -> DataFrame:
+    """Apply pairs(columns as arrays) to runs of whole lists, in order of list, size and position."""
+    width = len(columns)
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tail: list[np.ndarray] | None = None
+        for batch in batches:
+            found = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(width)]
+            if tail is not None:
+                found = [np.concatenate(x) for x in zip(tail, found, strict=True)]
+            cut = int(np.searchsorted(found[0], found[0][-1])) if len(found[0]) else 0
+            tail = [x[cut:] for x in found]
+            yield from pairs([x[:cut] for x in found])
+        if tail is not None:
+            yield from pairs(tail)
 
-def leader_pairs(lists: DataFrame, percent: int) -> DataFrame:
-    """a, b: each list's sets with the list's leader, the one with the least signature."""
-    lead = lists.groupBy("list").agg(F.min(F.struct("sig", "n", "pos")).alias("l"))
-    pairs = lists.join(lead, "list").where(F.col("sig") != F.col("l.sig"))
-    return pairs.where(reachable(F.col("n"), F.col("pos"), F.col("l.n"), F.col("l.pos"), percent)).select(F.col("l.sig").alias("a"), F.col("sig").alias("b")).distinct()
+    return lists.select(*columns).repartition("list").sortWithinPartitions("list", "n", "pos").mapInArrow(run, schema)
 
 
-def cross_pairs(lists: DataFrame, percent: int) -> DataFrame:
-    """a, b: pairs of one list whose components differ and which nothing known rules out.
+def chosen_pairs(lists: DataFrame, percent: int, turn: int) -> DataFrame:
+    """a, b: for each set b one partner of another component, from one of its lists.
 
-    lists has list, sig, n, pos, label and near (distance to the list's leader, null if unknown).
+    It is the leader of a list: the least signature in turn 0, the least by another hash in later
+    turns.  The same few sets lead most lists of a group, so links make stars, not chains.
     """
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tail: list[np.ndarray] | None = None
-        for batch in batches:
-            columns = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(6)]
-            if tail is not None:
-                columns = [np.concatenate(x) for x in zip(tail, columns, strict=True)]
-            cut = int(np.searchsorted(columns[0], columns[0][-1])) if len(columns[0]) else 0
-            tail = [x[cut:] for x in columns]
-            yield from _list_pairs([x[:cut] for x in columns], percent)
-        if tail is not None:
-            yield from _list_pairs(tail, percent)
+    def pairs(found: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        lists_, n, pos, sig, label = found
+        if not len(lists_):
+            return
+        begin = np.flatnonzero(np.append(True, lists_[1:] != lists_[:-1]))
+        size = np.diff(np.append(begin, len(lists_)))
+        own = np.repeat(np.arange(len(begin)), size)
+        rank = sig if turn == 0 else T.mix(sig.view(np.uint64), 100 + turn)
+        lead = np.zeros(len(begin), np.int64)
+        at = np.flatnonzero(rank == np.minimum.reduceat(rank, begin)[own])
+        lead[own[at]] = at
+        other = lead[own]
+        n = n.astype(np.int64)
+        ok = label != label[other]
+        ok &= 100 * np.minimum(n, n[other]) >= percent * np.maximum(n, n[other])
+        ok &= np.minimum(n - pos, (n - pos)[other]) * (100 + percent) >= percent * (n + n[other])
+        order = (rank[other] >> np.uint64(1)).astype(np.int64) if turn else rank[other]
+        yield pa.RecordBatch.from_arrays([pa.array(sig[other][ok]), pa.array(sig[ok]), pa.array(order[ok])], names=["a", "b", "o"])
+
+    made = _streamed(lists, ["list", "n", "pos", "sig", "label"], pairs, "a long, b long, o long")
+    return made.groupBy("b").agg(F.min(F.struct("o", "a")).alias("p")).select("p.a", "b")
 
-    ordered = lists.select("list", "n", "pos", "sig", "label", F.coalesce("near", F.lit(-1.0)).alias("near")).repartition("list").sortWithinPartitions("list", "n", "pos")
-    return ordered.mapInArrow(run, "a long, b long").distinct()
+
+def cross_pairs(lists: DataFrame, percent: int) -> DataFrame:
+    """a, b: all pairs of a list whose components differ and which nothing known rules out.
+
+    lists has list, sig, n, pos, label and near (distance to the list's leader, null if unknown).
+    """
+    columns = ["list", "n", "pos", "sig", "label", F.coalesce("near", F.lit(-1.0)).alias("near")]
+    return _streamed(lists, columns, lambda found: _list_pairs(found, percent), "a long, b long").distinct()
 
 
 def _list_pairs(columns: list[np.ndarray], percent: int, block: int = 512) -> Iterator[pa.RecordBatch]:
@@ -324,16 +351,27 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     lists = settle(shared_lists(posting_runs(docs, table_, range_bits(n_ranges), percent), percent), "set-lists")
     first = settle(rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("doc_id")), "set-first")
     linked = 100 * F.col("common") >= percent * (F.col("n_a") + F.col("n_b") - F.col("common"))
-    led = settle(overlaps(settle(leader_pairs(lists, percent), "set-pairs"), docs, first), "set-led")
-    labels = connected(led.where(linked).select("a", "b"))
+    ordered = lambda df: df.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    known, done, turns = lists.withColumn("label", F.col("sig")), None, []
+    for turn in range(TURNS):
+        pairs = chosen_pairs(known, percent, turn)
+        if done is not None:
+            pairs = pairs.withColumns({"x": F.least("a", "b"), "y": F.greatest("a", "b")}).join(done.toDF("x", "y"), ["x", "y"], "left_anti").select("a", "b")
+        turns.append(settle(overlaps(settle(pairs, "set-pairs"), docs, first), f"set-turn-{turn}"))
+        every_turn = reduce(DataFrame.unionByName, turns)
+        done = ordered(every_turn).distinct()
+        fresh = not turns[-1].where(linked).isEmpty()
+        if fresh:
+            labels = connected(every_turn.where(linked).select("a", "b"))
+            known = settle(lists.join(labels.select(F.col("node").alias("sig"), "label"), "sig", "left").select("list", "sig", "n", "pos", F.coalesce("label", "sig").alias("label")), "set-known")
+        if turn and not fresh:
+            break
     lead = lists.groupBy("list").agg(F.min("sig").alias("lead"))
-    near = led.select(F.col("a").alias("lead"), F.col("b").alias("sig"), (1 - F.col("common") / (F.col("n_a") + F.col("n_b") - F.col("common"))).alias("d"))
-    known = lists.join(lead, "list").join(near, ["lead", "sig"], "left").join(labels.select(F.col("node").alias("sig"), "label"), "sig", "left")
-    known = known.select("list", "sig", "n", "pos", F.coalesce("label", "sig").alias("label"), F.when(F.col("sig") == F.col("lead"), 0.0).otherwise(F.col("d")).alias("near"))
-    done = led.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    more = settle(overlaps(settle(cross_pairs(known, percent).join(done, ["a", "b"], "left_anti"), "set-pairs"), docs, first), "set-crossed")
+    near = turns[0].select(F.col("a").alias("lead"), F.col("b").alias("sig"), (1 - F.col("common") / (F.col("n_a") + F.col("n_b") - F.col("common"))).alias("d"))
+    far = known.join(lead, "list").join(near, ["lead", "sig"], "left").select("list", "sig", "n", "pos", "label", F.when(F.col("sig") == F.col("lead"), 0.0).otherwise(F.col("d")).alias("near"))
+    more = settle(overlaps(settle(cross_pairs(far, percent).join(done, ["a", "b"], "left_anti"), "set-pairs"), docs, first), "set-crossed")
 
-    links = settle(led.where(linked).select("a", "b").unionByName(more.where(linked).select("a", "b")), "set-links")
+    links = settle(ordered(every_turn.unionByName(more).where(linked)).distinct(), "set-links")
     ends = links.select(F.explode(F.array("a", "b")).alias("sig")).groupBy("sig").agg(F.count("*").alias("n_links"))
     groups = connected(links).select(F.col("node").alias("sig"), "label").join(first, "sig")
     least = groups.groupBy("label").agg(F.min("doc_id").alias("group"))
