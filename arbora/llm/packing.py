@@ -39,8 +39,8 @@ class Encoder:
     vocabulary's own pattern and only merged by its model; all others take its whole chain.
     """
 
-    SLOTS = 22
-    POOL = 1 << 24
+    SLOTS = 20
+    POOL = 1 << 22
 
     def __init__(self, path: str, end_id: int):
         import regex
