@@ -11,9 +11,9 @@ for each hash range; the runs of a range are merged, and every bucket gets the g
 its own words back, so neither vocabulary nor counts are ever gathered in one place or broadcast.
 A frequent word costs one entry a bucket, however many texts hold it.
 
-Training: `rounds` rounds, each over its own hash slice of the training documents (a fixed share,
-so it grows with the corpus).  Each task makes gradient steps from the shared weights; the results
-are averaged by tokens, block by block.
+Training: the classes are learned from all training documents.  Then come `rounds` rounds, each over
+its own hash slice of the training documents; together the slices are all of them.  Each task makes
+gradient steps from the shared weights; the results are averaged by tokens, block by block.
 
 Defined cases: null text is empty and scores its end alone; no training document: N = V = 0 and
 the base is log10(0.1 / 0.1) = 0 a token; repeated rows each get their row; other columns are
@@ -37,7 +37,6 @@ CLASSES = 32
 ENDING_BITS, ENDING_DIM = 12, 32
 TABLE_BITS = 14
 BLOCKS = 16
-SLICES = 6
 SMOOTH = 0.1
 BUCKET_BYTES = 12 << 20
 END = np.uint64(0x5E17E5E17E5E17E5)
@@ -107,16 +106,16 @@ def log_classes(rows: np.ndarray, model: Model) -> np.ndarray:
     return z - np.log(np.exp(z).sum(axis=1, keepdims=True))
 
 
-def _slice(docs: DataFrame, n: int) -> DataFrame:
-    return docs.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(31)), F.lit(SLICES)) == n)
+def _slice(docs: DataFrame, n: int, slices: int) -> DataFrame:
+    return docs.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(31)), F.lit(slices)) == n)
 
 
-def _emit(arrays: list[np.ndarray]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(range(len(arrays)), pa.int32()), pa.array([np.ascontiguousarray(a, np.float32).tobytes() for a in arrays], pa.binary())], names=["block", "data"])
+def _emit(arrays: list[np.ndarray], dtype=np.float32) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(range(len(arrays)), pa.int32()), pa.array([np.ascontiguousarray(a, dtype).tobytes() for a in arrays], pa.binary())], names=["block", "data"])
 
 
 def learn_classes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """Class of each hashed ending, and how many tokens each ending has in the slice."""
+    """Class of each hashed ending, and how many tokens each ending has; sums are whole numbers, exact in any order."""
     rows = 1 << ENDING_BITS
     h = T.mix(np.arange(rows + 1, dtype=np.uint64), 9)
     index = np.zeros((rows + 1, ENDING_DIM), np.float32)
@@ -137,9 +136,9 @@ def learn_classes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 sums = np.add.reduceat(near[order], low, axis=0) if len(e) else near
                 context[one[one < rows]] += sums[: (one < rows).sum()]
                 counts += np.bincount(e, minlength=rows + 1)
-        yield _emit([context, counts])
+        yield _emit([context, counts], np.float64)
 
-    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float32)
+    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float64)
     if not found:
         return np.ones(rows, np.int64), np.zeros(rows + 1)
     context, counts = found[0].reshape(rows, -1), found[1]
@@ -192,12 +191,12 @@ def gradient_round(docs: DataFrame, model: Model, rate: float, batch_tokens: int
     return Model(model.classes, weights.astype(np.float32), (found[BLOCKS] / n).astype(np.float32))
 
 
-def train(docs: DataFrame, rounds: int = 4, rate: float = 0.35) -> Model:
-    classes, counts = learn_classes(_slice(docs, 0))
+def train(docs: DataFrame, rounds: int = 6, rate: float = 0.35) -> Model:
+    classes, counts = learn_classes(docs)
     prior = np.bincount(np.append(classes, END_CLASS), counts, CLASSES) + 1
     model = Model(classes, np.zeros((1 << TABLE_BITS, CLASSES), np.float32), np.log(prior / prior.sum()).astype(np.float32))
     for n in range(rounds):
-        model = gradient_round(_slice(docs, n + 1), model, rate / (1 + n))
+        model = gradient_round(_slice(docs, n, rounds), model, rate / (1 + n))
     return model
 
 

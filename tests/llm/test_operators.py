@@ -162,6 +162,16 @@ def test_scoring_beats_unigrams(spark):
     assert got[0] > got[1]
 
 
+def test_scoring_trains_on_all_documents(spark, table, monkeypatch):
+    clustered, stepped = [], []
+    learn, step = scoring.learn_classes, scoring.gradient_round
+    ids = lambda df: [r[0] for r in df.select("doc_id").collect()]
+    monkeypatch.setattr(scoring, "learn_classes", lambda df: (clustered.extend(ids(df)), learn(df))[1])
+    monkeypatch.setattr(scoring, "gradient_round", lambda df, *rest: (stepped.extend(ids(df)), step(df, *rest))[1])
+    scoring.train(table)
+    assert sorted(clustered) == sorted(stepped) == sorted(ids(table))
+
+
 def test_packing(docs, table, empty):
     from tokenizers import Tokenizer
 
