@@ -9,7 +9,9 @@ gets a given name of the gender that its title tells.
 
 The same entity gets the same surrogate in every document and spelling (coreference).  Collision
 check: no two entities of the corpus share a surrogate and no surrogate is an entity of the corpus;
-those that would get another attempt number, until none is left.  Distinct entities are combined
+those that would get another attempt number, until none is left.  From attempt PATIENCE on, names,
+e-mail addresses and secrets get longer, so that their surrogates never run out; an entity of a
+fixed format that finds none raises an error.  Distinct entities are combined
 before they are shuffled, so an entity of a third of all documents is no hot group; attempt numbers
 other than 0 go to their documents by a join on the id, or as literals while they are few.
 
@@ -27,6 +29,8 @@ from .frames import free_name, settle, table
 KEY = "surrogates-1"
 #: Attempt numbers up to this many are literals of the plan; more are joined by document.
 LITERALS = 200
+#: Each so many attempts make a surrogate that may be longer one syllable, letter or digit longer.
+PATIENCE = 8
 #: Titles that tell a gender, and titles that do not (fixed values).
 MALE = "Mr|Herr|Monsieur|Señor|Sr|Господин"
 FEMALE = "Mrs|Ms|Miss|Frau|Madame|Mme|Mlle|Señora|Señorita|Sra|Госпожа"
@@ -132,7 +136,13 @@ def _card(m: Column, stream: Column) -> Column:
     return F.concat(F.regexp_replace(rough, "[0-9]([^0-9]*)$", ""), check)
 
 
-def _name(m: Column, stream: Column) -> Column:
+def _longer(pick, start: Column, attempt: Column) -> Column:
+    """pick(i) for the numbers i from `start` on, one more each PATIENCE attempts; none before."""
+    more = F.floor(attempt / PATIENCE).cast("int")
+    return F.when(more > 0, F.array_join(F.transform(F.sequence(start, start + more - 1), pick), "")).otherwise("")
+
+
+def _name(m: Column, stream: Column, attempt: Column) -> Column:
     title = F.regexp_extract(m, f"^(?:{MALE}|{FEMALE}|{NEUTRAL})\\.? ", 0)
     rest = F.substring(m, F.length(title) + 1, F.length(m))
     cyrillic = rest.rlike("\\p{IsCyrillic}")
@@ -140,24 +150,28 @@ def _name(m: Column, stream: Column) -> Column:
     given = F.lit("")
     for g in GIVEN:
         given = F.when(gender == g, F.when(cyrillic, _pick(CYRILLIC[g], _number(stream, F.lit(0)))).otherwise(_pick(GIVEN[g], _number(stream, F.lit(0))))).otherwise(given)
-    family = F.initcap(F.concat(*[F.when(cyrillic, _pick(SYLLABLES_CYRILLIC, _number(stream, F.lit(i)))).otherwise(_pick(SYLLABLES, _number(stream, F.lit(i)))) for i in (1, 2, 3, 4)]))
+    syllable = lambda i: F.when(cyrillic, _pick(SYLLABLES_CYRILLIC, _number(stream, i))).otherwise(_pick(SYLLABLES, _number(stream, i)))
+    family = F.initcap(F.concat(*[syllable(F.lit(i)) for i in (1, 2, 3, 4)], _longer(syllable, F.lit(5), attempt)))
     return F.concat(title, F.when(rest.contains(" "), F.concat(given, F.lit(" "), family)).otherwise(family))
 
 
 def surrogate(m: Column, kind: Column, norm: Column, attempt: Column) -> Column:
     stream = _stream(kind, norm, attempt)
     every = F.length(m)
+    letters = _longer(lambda i: _pick("abcdefghijklmnopqrstuvwxyz", _number(stream, i)), F.length(norm), attempt)
+    digits = _longer(lambda i: _pick("0123456789", _number(stream, i)), F.length(norm), attempt)
     octets = F.array_join(F.transform(F.split(m, "\\."), lambda o, i: (_number(stream, i) % 254 + 1).cast("string")), ".")
     top = F.length(F.regexp_replace(F.regexp_extract(m, "^(.*)\\.", 1), "[^\\p{L}\\p{N}]", ""))
     code = F.length(F.regexp_extract(m, "^\\+([0-9]{1,3})[ .(-]", 1))
     return (
-        F.when(kind == "email", _filled(m, stream, F.lit(0), top))
+        F.when(kind == "email", F.concat(letters, _filled(m, stream, F.lit(0), top)))
         .when(kind == "ip", octets)
         .when(kind == "card", _card(m, stream))
         .when(kind == "phone", _filled(m, stream, code, every))
         .when(kind == "iban", _filled(m, stream, F.lit(2), every))
-        .when(kind == "name", _name(m, stream))
-        .when((kind == "secret") & m.rlike("^(?:[0-9a-f]+|[0-9A-F]+)$"), _hex_filled(m, stream))
+        .when(kind == "name", _name(m, stream, attempt))
+        .when((kind == "secret") & m.rlike("^(?:[0-9a-f]+|[0-9A-F]+)$"), F.concat(_hex_filled(m, stream), digits))
+        .when(kind == "secret", F.concat(_filled(m, stream, F.lit(0), every), digits))
         .otherwise(_filled(m, stream, F.lit(0), every))
     )
 
@@ -170,18 +184,27 @@ def found(text: Column) -> Column:
 
 
 def attempts(entities: DataFrame, most: int = 20) -> DataFrame:
-    """kind, norm, attempt > 0 of entities (doc_id, kind, norm, m) whose first surrogate is taken."""
+    """kind, norm, attempt > 0 of entities (doc_id, kind, norm, m) whose first surrogate is taken.
+
+    An error after `most` rounds in a row in which no entity found a surrogate.
+    """
     known = settle(entities.groupBy("kind", "norm").agg(F.min("m").alias("m")), "entities")
     state = known.withColumn("attempt", F.lit(0))
     real = known.select("kind", F.col("norm").alias("made"), F.lit(1).alias("real"))
-    for _ in range(most):
+    left, idle = None, 0
+    while True:
         made = state.withColumn("s", surrogate(F.col("m"), F.col("kind"), F.col("norm"), F.col("attempt"))).withColumn("made", normal(F.col("s"), F.col("kind"))).drop("s")
         rank = F.row_number().over(Window.partitionBy("kind", "made").orderBy("attempt", "norm"))
         # who has the surrogate first keeps it, unless it is an entity itself
         bad = made.withColumn("r", rank).join(real, ["kind", "made"], "left").withColumn("again", (F.col("r") > 1) | F.col("real").isNotNull())
         state = settle(bad.select("kind", "norm", "m", F.when(F.col("again"), F.col("attempt") + 1).otherwise(F.col("attempt")).alias("attempt"), "again"), "attempts")
-        if state.where("again").isEmpty():
+        waiting = state.where("again").count()
+        if not waiting:
             break
+        idle = idle + 1 if waiting == left else 0
+        if idle == most:
+            raise ValueError(f"{waiting} entities find no surrogate of their format that is not taken")
+        left = waiting
         state = state.drop("again")
     return state.where("attempt > 0").select("kind", "norm", "attempt")
 

@@ -2,6 +2,8 @@
 
 import re
 
+import pytest
+
 from arbora.llm import private
 
 SCHEMA = "doc_id long, text string, kinds string, _found int"
@@ -65,5 +67,21 @@ def test_many_attempts_join(spark, monkeypatch):
     assert len(set(made)) == 1500 and not set(made) & set(real)
 
 
+def test_more_names_than_short_surrogates(spark, monkeypatch):
+    monkeypatch.setattr(private, "SYLLABLES", ["ba", "den"])  # 16 family names of four syllables
+    real = [f"Mr {a}{b}" for a in "BCDFG" for b in ("ark", "ell", "ist", "orn", "und")]
+    rows = run(spark, [*real, "password = ********"])
+    made = [r["text"] for r in rows[:-1]]
+    assert all(re.fullmatch("Mr [A-Z][a-z]+", x) for x in made)
+    assert len(set(made)) == len(real) and not set(made) & set(real)
+    assert re.fullmatch(r"password = \*{8}[0-9]+", rows[-1]["text"])
+
+
+def test_no_surrogate_left(spark):
+    same = spark.createDataFrame([("phone", "", "++")], "kind string, norm string, m string")  # nothing to replace
+    with pytest.raises(ValueError):
+        private.attempts(same, most=2)
+
+
 def test_empty_table(spark):
     assert private.with_surrogates(frame(spark, []).drop("kinds")).count() == 0
