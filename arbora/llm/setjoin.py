@@ -339,10 +339,17 @@ def overlaps(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
     return ordered.mapInArrow(meet, "a long, b long, common long, n_a long, n_b long")
 
 
-def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n_shingles, component_id, n_links (of the distinct set) for every row."""
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
+
+def _linked(percent: int):
+    return 100 * F.col("common") >= percent * (F.col("n_a") + F.col("n_b") - F.col("common"))
+
+
+def _listed(docs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Rows with their sets' signatures, prefix lists of the distinct sets, and the least id of each set."""
     spark = docs.sparkSession
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     every = settle(facts(docs), "set-facts")
     counts = sum_arrays(every.where("data is not null").select(F.lit(0).alias("block"), "data"), np.int64).get(0, np.zeros(1 << TABLE_BITS, np.int64))
     table_ = spark.sparkContext.broadcast(np.minimum(counts, 2**31 - 1).astype(np.int32))
@@ -350,8 +357,27 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     n_ranges = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-text_bytes(docs) * 6 // (10 * RANGE_BYTES)))
     lists = settle(shared_lists(posting_runs(docs, table_, range_bits(n_ranges), percent), percent), "set-lists")
     first = settle(rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("doc_id")), "set-first")
-    linked = 100 * F.col("common") >= percent * (F.col("n_a") + F.col("n_b") - F.col("common"))
-    ordered = lambda df: df.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    return rows, lists, first
+
+
+def jaccard_links(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """a, b, common, n_a, n_b: every link between different sets, each set by its least doc_id.
+
+    All links of a group are made, also inside a component: as many as its square at worst.
+    """
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    _, lists, first = _listed(docs, percent)
+    apart = lists.withColumn("label", F.col("sig")).withColumn("near", F.lit(None).cast("double"))
+    links = overlaps(settle(cross_pairs(apart, percent), "set-pairs"), docs, first).where(_linked(percent))
+    of = lambda side: first.select(F.col("sig").alias(side), F.col("doc_id").alias(f"doc_{side}"))
+    return links.join(of("a"), "a").join(of("b"), "b").select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b"), "common", "n_a", "n_b")
+
+
+def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """doc_id, n_shingles, component_id for every row; pairs inside a known component are not compared."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows, lists, first = _listed(docs, percent)
+    linked = _linked(percent)
     known, done, turns = lists.withColumn("label", F.col("sig")), None, []
     for turn in range(TURNS):
         pairs = chosen_pairs(known, percent, turn)
@@ -359,7 +385,7 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
             pairs = pairs.withColumns({"x": F.least("a", "b"), "y": F.greatest("a", "b")}).join(done.toDF("x", "y"), ["x", "y"], "left_anti").select("a", "b")
         turns.append(settle(overlaps(settle(pairs, "set-pairs"), docs, first), f"set-turn-{turn}"))
         every_turn = reduce(DataFrame.unionByName, turns)
-        done = ordered(every_turn).distinct()
+        done = _ordered(every_turn).distinct()
         fresh = not turns[-1].where(linked).isEmpty()
         if fresh:
             labels = connected(every_turn.where(linked).select("a", "b"))
@@ -371,14 +397,13 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     far = known.join(lead, "list").join(near, ["lead", "sig"], "left").select("list", "sig", "n", "pos", "label", F.when(F.col("sig") == F.col("lead"), 0.0).otherwise(F.col("d")).alias("near"))
     more = settle(overlaps(settle(cross_pairs(far, percent).join(done, ["a", "b"], "left_anti"), "set-pairs"), docs, first), "set-crossed")
 
-    links = settle(ordered(every_turn.unionByName(more).where(linked)).distinct(), "set-links")
-    ends = links.select(F.explode(F.array("a", "b")).alias("sig")).groupBy("sig").agg(F.count("*").alias("n_links"))
+    links = settle(_ordered(every_turn.unionByName(more).where(linked)).distinct(), "set-links")
     groups = connected(links).select(F.col("node").alias("sig"), "label").join(first, "sig")
     least = groups.groupBy("label").agg(F.min("doc_id").alias("group"))
-    joined = groups.join(least, "label").join(ends, "sig").select("sig", "group", "n_links")
-    of_set = settle(first.join(joined, "sig", "left").select("sig", F.least("doc_id", F.coalesce("group", "doc_id")).alias("component"), F.coalesce("n_links", F.lit(0)).alias("n_links")), "set-components")
+    joined = groups.join(least, "label").select("sig", "group")
+    of_set = settle(first.join(joined, "sig", "left").select("sig", F.least("doc_id", F.coalesce("group", "doc_id")).alias("component")), "set-components")
     out = rows.join(of_set, (rows["sig"] == of_set["sig"]) & (rows["n"] > 0), "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, percent: int = PERCENT) -> DataFrame:

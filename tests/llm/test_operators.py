@@ -87,6 +87,21 @@ def test_jaccard_many_near_copies(spark):
     assert rows_of(setjoin.jaccard_components(frame(spark, rows)), "doc_id", "n_shingles", "component_id") == brute.jaccard(rows)
 
 
+def test_jaccard_links_of_near_copies(spark):
+    r = random.Random(4)
+    base = [f"w{i}" for i in range(60)]
+    rows = [(7, " ".join(base)), (3, " ".join(base))]
+    for i in range(40):
+        w = list(base)
+        w[r.randint(0, 59)] = f"e{i}"
+        rows.append((100 - i, " ".join(w)))
+    sets = {d: {tuple(w[i : i + 4]) for i in range(len(w) - 3)} for d, t in rows if d != 7 for w in [t.split(" ")]}
+    want = {(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])}
+    got = [tuple(sorted((x["a"], x["b"]))) for x in setjoin.jaccard_links(frame(spark, rows)).collect()]
+    assert len(got) == len(set(got)) and set(got) == want and len(want) > 40
+    assert "n_links" not in setjoin.jaccard_components(frame(spark, rows)).columns
+
+
 @pytest.mark.parametrize("size", [16 << 20, 40])
 def test_decontamination(spark, docs, table, empty, size):
     bench = spark.createDataFrame(items(docs), "item_id long, text string")
