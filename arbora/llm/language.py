@@ -7,8 +7,9 @@ the labelled rows (`sample_rows`, chosen by a hash of the id) and is one pass of
 Prediction: a word's score in a language is the sum over its trigrams; languages never seen in
 the word's script are ruled out for it.  The best path over the words pays `penalty` at every
 switch of language.  A path that never switches is optimal, and taken at once, when no other
-language gains more than the penalty over any stretch of words; only the other documents are
-walked word by word.  The language with most letters on the path is predicted.
+language gains more than half the penalty over any stretch of words: m foreign stretches need
+m - 1 switches at least, and a single one over all words cannot beat the best language.  Only the
+other documents are walked word by word.  The language with most letters on the path is predicted.
 
 Defined cases: null text, or text without a letter: `und`, score 0.  No labelled row at all:
 `und` everywhere.  Empty tables give empty results; repeated rows each get their row.
@@ -156,7 +157,7 @@ def constant(scores: np.ndarray, first: np.ndarray, penalty: float) -> tuple[np.
         before -= np.repeat(start, counts[full])
         apart = (2 * max(np.abs(run).max(), 1.0) + 1) * doc
         least = np.minimum.accumulate(before - apart) + apart
-        sure[full] &= np.maximum.reduceat(run - least, first[full]) <= penalty
+        sure[full] &= np.maximum.reduceat(run - least, first[full]) <= penalty / 2
     return best, sure
 
 

@@ -270,6 +270,19 @@ def test_language_spans_and_viterbi():
             assert abs(value(np.full(len(s), best[0])) - value(path)) < 1e-9
 
 
+def test_language_two_others_beat_one():
+    s = np.array([[10.0, -30.0, 0.0], [-30.0, 10.0, 0.0]])  # the third gains 0, the first two 20 less one switch
+    best, sure = language.constant(s, np.array([0, 2]), 12.0)
+    assert best[0] == 2 and not sure[0] and language.viterbi(s, 12.0).tolist() == [0, 1]
+    r = np.random.default_rng(2)
+    for _ in range(500):
+        s = r.normal(size=(r.integers(1, 6), 3)) * 3
+        best, sure = language.constant(s, np.array([0, len(s)]), 4.0)
+        path = language.viterbi(s, 4.0)
+        value = s[np.arange(len(s)), path].sum() - 4.0 * (np.diff(path) != 0).sum()
+        assert not sure[0] or abs(s[:, best[0]].sum() - value) < 1e-9
+
+
 def test_quality(spark, table, empty):
     real, labels = (spark.read.parquet(f"/root/testdata/sf0.001/{x}.parquet") for x in ("documents", "labels"))
     model = quality.fit_quality(real, labels)
