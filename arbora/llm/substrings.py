@@ -232,6 +232,12 @@ class Log:
     def __init__(self, spark: SparkSession, path: str | None = None):
         self.spark, self.path = spark, path or shared_path(spark, "window-log")
         self.runs: list[str] = []
+        self.written = 0
+
+    def _new(self, kind: str) -> str:
+        """A folder that no run had before, compacted ones included."""
+        self.written += 1
+        return f"{self.path}/{kind}-{self.written:06d}"
 
     def _history(self) -> DataFrame | None:
         return self.spark.read.schema("h long, first long").parquet(*self.runs) if self.runs else None
@@ -253,7 +259,7 @@ class Log:
     def ingest(self, batch: DataFrame) -> DataFrame:
         """doc_id, n_words, n_removed, kept_sha256, kept of the batch against itself and all before it."""
         own = self._windows(batch).groupBy("h").agg(F.min("doc").alias("first"), F.max("doc").alias("last"))
-        path = f"{self.path}/run-{len(self.runs):06d}-{len(self.runs)}"
+        path = self._new("run")
         old = self._history()
         merged = own if old is None else own.join(old.groupBy("h").agg(F.min("first").alias("before")), "h", "left").withColumn("first", F.least("first", "before")).drop("before")
         own.select("h", "first").sortWithinPartitions("h").write.mode("overwrite").parquet(path)
@@ -276,7 +282,7 @@ class Log:
 
     def compact(self) -> None:
         if len(self.runs) > 1:
-            path = f"{self.path}/compact-{len(self.runs):06d}"
+            path = self._new("compact")
             self._history().groupBy("h").agg(F.min("first").alias("first")).sortWithinPartitions("h").write.parquet(path)
             self.runs = [path]
 

@@ -143,6 +143,15 @@ def test_substring_log(spark, docs):
     assert sorted(got) == brute.substrings(unique)
 
 
+def test_substring_log_compacts_again(spark, docs):
+    unique = [d for i, d in enumerate(docs) if d not in docs[:i]][:45]
+    log, got = substrings.Log(spark), []
+    for low in (0, 15, 30):
+        got += rows_of(log.ingest(frame(spark, unique[low : low + 15])), "doc_id", "n_words", "n_removed", "kept_sha256")
+        log.compact()
+    assert sorted(got) == brute.substrings(unique)
+
+
 def test_rules(docs, table, empty):
     got = rules.quality_rules(table)
     assert rows_of(got, "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed") == brute.rules(docs)
