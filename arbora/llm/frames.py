@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import math
+import pickle
 import uuid
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -79,43 +81,103 @@ def cuts(keys: np.ndarray, bits: int) -> np.ndarray:
     return np.concatenate(([0], np.searchsorted(keys, edges), [len(keys)]))
 
 
-def sum_arrays(parts: DataFrame, dtype, width: int = 16) -> dict[int, np.ndarray]:
-    """Sums of equal-length arrays (block int, data binary) by block number.
-
-    Added up as a stream in `width` tasks; the driver adds the `width` partial sums, so what it
-    holds depends on the array alone, not on the number of tasks that made parts.
-    """
-    import pyarrow as pa
+def _added(parts: DataFrame, dtype, width: int) -> DataFrame:
+    """Partial sums of arrays (block int, data binary), made as a stream in `width` tasks."""
 
     def add(batches):
         sums: dict[int, np.ndarray] = {}
         for batch in batches:
-            for block, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                x = np.frombuffer(raw, dtype)
-                sums[block] = sums[block] + x if block in sums else x.copy()
-        if sums:
-            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([x.tobytes() for x in sums.values()], pa.binary())], names=["block", "data"])
+            for block, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                x = np.frombuffer(raw.as_buffer(), dtype)
+                if block in sums:
+                    sums[block] += x
+                else:
+                    sums[block] = x.copy()
+        for block, x in sums.items():
+            yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([x.tobytes()], pa.binary())], names=["block", "data"])
+
+    return parts.repartition(width).mapInArrow(add, "block int, data binary")
+
+
+def sum_arrays(parts: DataFrame, dtype, last=None) -> dict[int, np.ndarray]:
+    """Sums of equal-length arrays (block int, data binary) by block number.
+
+    A tree: as many tasks as the session has shuffle partitions add what the map tasks made, the
+    square root of that many add their sums, one task adds the rest.  The driver gets each block
+    once; `last` may shrink a block in that task before it goes.
+    """
+    width = int(parts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    level = _added(parts, dtype, width)
+    if width > 16:
+        level = _added(level, dtype, math.isqrt(width))
+    level = _added(level, dtype, 1)
+    if last is not None:
+
+        def shrink(batches):
+            for batch in batches:
+                found = [last(np.frombuffer(x.as_buffer(), dtype)) for x in batch.column(1)]
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x.tobytes() for x in found], pa.binary())], names=["block", "data"])
+
+        level = level.mapInArrow(shrink, "block int, data binary")
+    return {r["block"]: np.frombuffer(r["data"], dtype if last is None else np.uint8) for r in level.toLocalIterator()}
+
+
+def bounded_texts(docs: DataFrame, wanted: DataFrame, columns: str, max_bytes: int) -> DataFrame:
+    """Texts of the ids that `wanted` (`columns`: _id, _place and more, one row an id) lists, as far as `max_bytes` go.
+
+    First only lengths and hashes of the texts are gathered; ids are taken in order of _place until
+    the bound is reached, leaving out texts of more than an eighth of it.  Then the texts of those
+    are read, so no more than the bound ever moves.  Rows that share an id count as their shortest
+    text.  The result has _text, _place and the other columns, without rows that agree in all.
+    """
+    spark = docs.sparkSession
+    of = docs.select(F.col("doc_id").cast("long").alias("_id"), F.coalesce("text", F.lit("")).alias("_text"))
+    sized = of.select("_id", F.struct(F.octet_length("_text").cast("long").alias("n"), F.xxhash64("_text").alias("h")).alias("s"))
+    shortest = sized.join(F.broadcast(wanted), "_id").groupBy("_id").agg(F.min("s").alias("s"), *[F.first(c).alias(c) for c in wanted.columns if c != "_id"])
+    rows = sorted(shortest.select("s.n", "s.h", *wanted.columns).collect(), key=lambda r: (r["_place"], r["_id"]))
+    taken, total = [], 0
+    for r in rows:
+        if r["n"] * 8 > max_bytes:
+            continue
+        total += r["n"]
+        if total > max_bytes:
+            break
+        taken.append((r["h"], *(r[c] for c in wanted.columns)))
+    chosen = F.broadcast(spark.createDataFrame(taken, "_h long, " + columns))
+    return of.withColumn("_h", F.xxhash64("_text")).join(chosen, ["_id", "_h"]).drop("_h").dropDuplicates(["_id"])
+
+
+def fit_in_task(rows: DataFrame, fit):
+    """The model that `fit` makes of a bounded frame (an Arrow table), made in one task.
+
+    The driver gets the model alone, so neither texts nor the work of the fit take its memory.
+    """
+
+    def run(batches):
+        held = list(batches)
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(fit(pa.Table.from_batches(held)), 5)], pa.binary())], names=["model"])
 
-    out: dict[int, np.ndarray] = {}
-    for r in parts.repartition(width).mapInArrow(add, "block int, data binary").toLocalIterator():
-        x = np.frombuffer(r["data"], dtype)
-        out[r["block"]] = out[r["block"]] + x if r["block"] in out else x.copy()
-    return out
+    found = rows.repartition(1).mapInArrow(run, "model binary").collect()
+    return pickle.loads(found[0]["model"]) if found else None
 
 
-def connected(edges: DataFrame, name: str = "labels") -> DataFrame:
+def connected(edges: DataFrame, name: str = "labels", steps: int | None = None) -> DataFrame:
     """node, label: the least node of its component, for every end of an edge (a, b).
 
     Labels go to the least label next to them, then to the label of their label, until none
-    changes; every step is written to shared storage.
+    changes; every step is written to shared storage.  With `steps`, no more than so many are made:
+    labels may then still be larger than the component's least node.
     """
     both = settle(edges.select(F.explode(F.array(F.struct(F.col("a").alias("u"), F.col("b").alias("v")), F.struct(F.col("b").alias("u"), F.col("a").alias("v")))).alias("e")).select("e.u", "e.v").distinct(), name)
     labels = settle(both.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("m")).select("node", F.least("node", "m").alias("label")), name)
-    while True:
+    done = 0
+    while steps is None or done < steps:
         near = both.join(labels, both["v"] == labels["node"]).groupBy("u").agg(F.min("label").alias("m"))
         step = labels.join(near, labels["node"] == near["u"]).select("node", F.col("label").alias("old"), F.least("label", "m").alias("label"))
         jump = step.select(F.col("node").alias("n2"), F.col("label").alias("l2"))
         step = settle(step.join(jump, step["label"] == jump["n2"], "left").select("node", "old", F.least("label", F.coalesce("l2", "label")).alias("label")), name)
-        if step.where("label < old").isEmpty():
-            return step.select("node", "label")
-        labels = step.select("node", "label")
+        labels, done = step.select("node", "label"), done + 1
+        if steps is None and step.where("label < old").isEmpty():
+            break
+    return labels

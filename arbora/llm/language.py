@@ -11,8 +11,11 @@ language gains more than half the penalty over any stretch of words: m foreign s
 m - 1 switches at least, and a single one over all words cannot beat the best language.  Only the
 other documents are walked word by word.  The language with most letters on the path is predicted.
 
+The fit runs in one task, so the driver gets the model alone.
+
 Defined cases: null text, or text without a letter: `und`, score 0.  No labelled row at all:
-`und` everywhere.  Empty tables give empty results; repeated rows each get their row.
+`und` everywhere.  A very long text is predicted whole, alone in its chunk.  Rows without an id and
+repeated rows each get their row; other columns are ignored; empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -26,10 +29,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import text as T
-from .frames import fold, held_out, table
+from .frames import bounded_texts, fit_in_task, fold, held_out, table
 
 BITS = 16
-SAMPLE_ROWS = 4000
+SAMPLE_ROWS, SAMPLE_BYTES = 4000, 48 << 20
 PENALTY = 12.0
 UNDETERMINED = "und"
 #: Bytes that are no letters: neither A-Z, a-z nor part of a non-ASCII character.
@@ -37,7 +40,7 @@ NOT_LETTER = np.ones(256, bool)
 NOT_LETTER[0x41:0x5B] = NOT_LETTER[0x61:0x7B] = NOT_LETTER[0x80:] = False
 #: Scripts by the first byte of a UTF-8 character (fixed ranges): Latin 0, Greek 1, Cyrillic 2,
 #: Armenian and Hebrew 3, Arabic and its neighbours 4, Indic and South-East Asian 5, kana and
-#: Han 6, Hangul 7, the rest 8.
+#: Han 6, Hangul 7, the rest 8.  _kinds() splits first bytes that hold several scripts.
 SCRIPT = np.full(256, 8, np.int8)
 for _low, _high, _script in ((0x00, 0xCD, 0), (0xCE, 0xCF, 1), (0xD0, 0xD4, 2), (0xD5, 0xD7, 3), (0xD8, 0xDF, 4), (0xE0, 0xE1, 5), (0xE3, 0xE9, 6), (0xEA, 0xED, 7)):
     SCRIPT[_low : _high + 1] = _script
@@ -63,11 +66,45 @@ def _trigrams(data: np.ndarray) -> np.ndarray:
     return ((tri * np.uint32(2654435761)) >> np.uint32(32 - BITS)).astype(np.int64)
 
 
+def _kinds(data: np.ndarray, lead: np.ndarray) -> np.ndarray:
+    """Script of each character that begins at `lead`, by its first two bytes (fixed ranges)."""
+    first, second = data[lead], data[np.minimum(lead + 1, len(data) - 1)]
+    kind = SCRIPT[first]
+    for byte, low, high, script in ((0xCD, 0xB0, 0xBF, 1), (0xE1, 0x84, 0x87, 7), (0xE1, 0xB8, 0xBB, 0), (0xE1, 0xBC, 0xBF, 1), (0xEF, 0xA4, 0xAB, 6), (0xEF, 0xAC, 0xB7, 4), (0xF0, 0xA0, 0xBF, 6)):
+        kind[(first == byte) & (second >= low) & (second <= high)] = script
+    return kind
+
+
+def without_marks(data: np.ndarray) -> np.ndarray:
+    """The bytes with punctuation outside ASCII as blanks, so that it joins no words.
+
+    Fixed ranges, none of which holds a letter: U+0080 to U+00BF but for three letters, U+00D7,
+    U+00F7, U+2000 to U+205F, and the marks among U+3000 to U+3020.
+    """
+    data = data.copy()
+    last = len(data) - 1
+    for byte in (0xC2, 0xC3, 0xE2, 0xE3):
+        at = np.flatnonzero(data == byte)
+        at = at[at < last]
+        second, third = data[at + 1], data[np.minimum(at + 2, last)]
+        if byte == 0xC2:
+            blank, width = (second != 0xAA) & (second != 0xB5) & (second != 0xBA), 2
+        elif byte == 0xC3:
+            blank, width = (second == 0x97) | (second == 0xB7), 2
+        elif byte == 0xE2:
+            blank, width = (second == 0x80) | (second == 0x81) & (third < 0xA0), 3
+        else:
+            blank, width = (second == 0x80) & ((third <= 0x84) | (third >= 0x88) & (third <= 0xA0)), 3
+        for j in range(width):
+            data[at[blank] + j] = 0x20
+    return data
+
+
 def _scripts(words: T.Words) -> np.ndarray:
     """Script of each word: of its first non-ASCII character that is not Latin, else Latin."""
     out = np.zeros(len(words.starts), np.int8)
     lead = np.flatnonzero(words.data >= 0xC0)
-    kind = SCRIPT[words.data[lead]]
+    kind = _kinds(words.data, lead)
     lead, kind = lead[kind > 0], kind[kind > 0]
     if len(lead):
         at = np.searchsorted(words.starts, lead, "right") - 1
@@ -75,15 +112,21 @@ def _scripts(words: T.Words) -> np.ndarray:
     return out
 
 
+def _find(column: pa.Array) -> tuple[np.ndarray, np.ndarray, T.Words]:
+    data, offsets = T.buffer(column)
+    return data, offsets, T.find_words(without_marks(data), offsets, NOT_LETTER, lower=True, hashes=False)
+
+
 def fit(rows: list[tuple[str, str]], penalty: float = PENALTY) -> LanguageModel:
     names = sorted({lang for _, lang in rows})
     counts = np.full((1 << BITS, len(names)), 0.02)
     seen = np.zeros((SCRIPTS, len(names)))
     for j, name in enumerate(names):
-        words = T.find_words(*T.buffer(pa.array([t for t, lang in rows if lang == name], pa.string())), NOT_LETTER, lower=True, hashes=False)
-        inside = _inside(words)
-        counts[:, j] += np.bincount(_trigrams(words.data)[inside], minlength=1 << BITS)
-        seen[:, j] = np.bincount(_scripts(words), minlength=SCRIPTS)
+        for batch in pa.table({"text": pa.array([t for t, lang in rows if lang == name], pa.string())}).to_batches():
+            for part in T.chunks(batch, limit=1 << 20):
+                _, _, words = _find(part.column(0))
+                counts[:, j] += np.bincount(_trigrams(words.data)[_inside(words)], minlength=1 << BITS)
+                seen[:, j] += np.bincount(_scripts(words), minlength=SCRIPTS)
     logp = np.log(counts / counts.sum(axis=0, keepdims=True)) if names else counts
     share = seen / np.maximum(seen.sum(axis=0, keepdims=True), 1)
     return LanguageModel(names, logp.astype(np.float32), share >= 0.001, penalty)
@@ -167,8 +210,7 @@ def has_letter(text: bytes) -> bool:
 
 def predict(column: pa.Array, model: LanguageModel) -> tuple[list[str], list[float], list[list[tuple[int, int, str]]]]:
     """Language, score and spans (first word, end word, language) of each text."""
-    data, offsets = T.buffer(column)
-    words = T.find_words(data, offsets, NOT_LETTER, lower=True, hashes=False)
+    data, offsets, words = _find(column)
     docs = len(offsets) - 1
     names, values, spans = [UNDETERMINED] * docs, [0.0] * docs, [[] for _ in range(docs)]
     if not model.names:
@@ -199,22 +241,25 @@ def predict(column: pa.Array, model: LanguageModel) -> tuple[list[str], list[flo
     return names, values, spans
 
 
-def training_rows(docs: DataFrame, train, sample_rows: int = SAMPLE_ROWS, sample_bytes: int = 48 << 20) -> list[tuple[str, str]]:
-    """At most `sample_rows` labelled rows and `sample_bytes` of text, least hashes of the id first."""
-    labelled = docs.where(train & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    total = labelled.count()
-    if not total:
-        return []
-    unit = F.pmod(F.xxhash64(F.col("doc_id"), F.lit(5)), F.lit(1 << 30))
-    share = int(min(1.0, 1.5 * sample_rows / total + 50 / total) * (1 << 30))
-    picked = labelled.where(unit <= share).select("text", "lang", unit.alias("u")).orderBy("u", "text").limit(sample_rows)
-    rows, size = [], 0
-    for r in picked.collect():
-        size += len(r["text"])
-        if rows and size > sample_bytes:
-            break
-        rows.append((r["text"], r["lang"]))
-    return rows
+def training_rows(docs: DataFrame, train, sample_rows: int = SAMPLE_ROWS, sample_bytes: int = SAMPLE_BYTES) -> DataFrame:
+    """_id, _text, _place, _lang of labelled rows with the least hashes of their ids; an id counts once."""
+    labelled = docs.where(train & F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
+    total = labelled.agg(F.approx_count_distinct("doc_id").alias("n")).first()["n"]
+    place = F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.lit(5)), F.lit(1 << 30))
+    share = int(min(1.0, 1.5 * sample_rows / max(total, 1) + 50 / max(total, 1)) * (1 << 30))
+    picked = labelled.where(place <= share).groupBy(F.col("doc_id").cast("long").alias("_id")).agg(F.min(place).alias("_place"), F.min("lang").alias("_lang")).orderBy("_place", "_id").limit(sample_rows)
+    columns = "_id long, _place long, _lang string"
+    rows = docs.sparkSession.createDataFrame([tuple(r) for r in picked.collect()], columns)  # no texts
+    return bounded_texts(docs.where(train & F.col("lang").isNotNull()), rows, columns, sample_bytes)
+
+
+def _fit_table(rows: pa.Table) -> LanguageModel:
+    rows = rows.sort_by([("_place", "ascending"), ("_id", "ascending")])
+    return fit(list(zip(rows.column("_text").to_pylist(), rows.column("_lang").to_pylist(), strict=True)))
+
+
+def fit_language(docs: DataFrame, train, **bounds) -> LanguageModel:
+    return fit_in_task(training_rows(docs, train, **bounds), _fit_table) or fit([])
 
 
 def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
@@ -234,5 +279,5 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
 
 def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    model = fit(training_rows(docs, fold("doc_id", 3) != 1))
+    model = fit_language(docs, fold("doc_id", 3) != 1)
     return identify(docs, model).select("doc_id", held_out(1, 3).alias("held_out"), "lang_pred", "score")

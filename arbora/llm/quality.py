@@ -8,12 +8,15 @@ index vector and in how often neighbours agree.  A network of two layers gives a
 a temperature that is chosen on rows kept out of the training of the weights.
 
 The fit takes at most `sample_rows` labelled rows and `sample_bytes` of text (least hashes of the
-id first); scoring reads every whole text once and shuffles nothing.  Scores depend on the text
+id first, no text of more than an eighth of the bytes) and runs in one task; the driver gets the
+model alone.  Scoring reads every whole text once and shuffles nothing.  Scores depend on the text
 alone.
 
-Defined cases: null text counts as empty; empty texts are scored like any other; a label given
-more than once counts once (the least); no usable label: score 0.5 everywhere; repeated rows each
-get their row; all other columns pass through untouched; empty tables give empty results.
+Defined cases: null text counts as empty; empty texts are scored like any other; a very long text
+is scored whole, alone in its chunk; a label given more than once counts once (the least); labels
+without an id count for nothing; no usable label: score 0.5 everywhere; rows without an id and
+repeated rows each get their row; all other columns pass through untouched; empty tables give
+empty results.
 """
 
 from __future__ import annotations
@@ -28,7 +31,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as ST
 
 from . import text as T
-from .frames import fold, free_name, held_out, table
+from .frames import bounded_texts, fit_in_task, fold, free_name, held_out, table
 
 BITS, DIM, NONZERO, SHAPE_DIM = 16, 32, 4, 24
 SAMPLE_ROWS, SAMPLE_BYTES = 6000, 40 << 20
@@ -135,11 +138,10 @@ def features(column: pa.Array, words_table: np.ndarray, weights: np.ndarray, sha
     return out
 
 
-def fit(texts: list[str], labels: list[int], seed: int = 11, hidden: int = 32, epochs: int = 60) -> QualityModel:
-    column = pa.array(texts, pa.string())
+def fit(column: pa.Array, labels: list[int], seed: int = 11, hidden: int = 32, epochs: int = 60) -> QualityModel:
     context, counts = np.zeros((1 << BITS, DIM), np.float32), np.zeros(1 << BITS)
     shape_context, shape_counts = np.zeros((256, SHAPE_DIM), np.float32), np.zeros(256)
-    parts = [p.column(0) for b in pa.table({"text": column}).to_batches() for p in T.chunks(b, limit=1 << 20)]
+    parts = [p.column(0) for b in pa.table({"text": column}).to_batches() for p in T.chunks(b, limit=1 << 18)]
     for part in parts:
         words, rows, shape = _parts(part)
         _contexts(rows, words.doc(), _index, context, counts)
@@ -181,23 +183,14 @@ def fit(texts: list[str], labels: list[int], seed: int = 11, hidden: int = 32, e
     return QualityModel(table_, weights, shapes, mean, scale, tuple(layers), temperature)
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, train, sample_rows: int = SAMPLE_ROWS, sample_bytes: int = SAMPLE_BYTES) -> tuple[list[str], list[int]]:
-    """Texts and labels of the rows whose ids have the least hashes; the ids alone are sorted."""
-    spark = docs.sparkSession
+def labelled_sample(docs: DataFrame, labels: DataFrame, train, sample_rows: int = SAMPLE_ROWS, sample_bytes: int = SAMPLE_BYTES) -> DataFrame:
+    """_id, _text, _place, _q of the labelled ids with the least hashes."""
+    place = F.xxhash64(F.col("_id"), F.lit(17))
     usable = labels.where(train & F.col("quality").isNotNull() & F.col("doc_id").isNotNull())
-    ids = usable.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min("quality").alias("q")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows).collect()
-    if not ids:
-        return [], []
-    chosen = F.broadcast(spark.createDataFrame([(r["doc_id"], int(r["q"])) for r in ids], "_id long, _q int"))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(chosen, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "_q")
-    texts, ys, size = [], [], 0
-    for r in sorted(rows.collect(), key=lambda r: (r["doc_id"], r["text"] or "")):
-        size += len(r["text"] or "")
-        if texts and (size > sample_bytes or len(texts) >= sample_rows):
-            break
-        texts.append(r["text"] or "")
-        ys.append(1 if r["_q"] else 0)
-    return texts, ys
+    ids = usable.groupBy(F.col("doc_id").cast("long").alias("_id")).agg(F.min("quality").cast("int").alias("_q")).select("_id", place.alias("_place"), "_q").orderBy("_place", "_id").limit(sample_rows)
+    rows = [tuple(r) for r in ids.collect()]  # ids and labels, at most sample_rows
+    columns = "_id long, _place long, _q int"
+    return bounded_texts(docs, docs.sparkSession.createDataFrame(rows, columns), columns, sample_bytes)
 
 
 def score_documents(docs: DataFrame, model: QualityModel, name: str = "score") -> DataFrame:
@@ -215,8 +208,14 @@ def score_documents(docs: DataFrame, model: QualityModel, name: str = "score") -
     return docs.mapInArrow(run, ST.StructType([*docs.schema.fields, ST.StructField(name, ST.DoubleType())]))
 
 
+def _fit_table(rows: pa.Table) -> QualityModel:
+    rows = rows.sort_by([("_place", "ascending"), ("_id", "ascending")])
+    return fit(rows.column("_text").combine_chunks(), [1 if q else 0 for q in rows.column("_q").to_pylist()])
+
+
 def fit_quality(docs: DataFrame, labels: DataFrame, train=None, **bounds) -> QualityModel:
-    return fit(*labelled_sample(docs, labels, fold("doc_id", 5) != 0 if train is None else train, **bounds))
+    sample = labelled_sample(docs, labels, fold("doc_id", 5) != 0 if train is None else train, **bounds)
+    return fit_in_task(sample, _fit_table) or fit(pa.array([], pa.string()), [])
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
