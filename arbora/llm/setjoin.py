@@ -9,18 +9,24 @@ only, so linked sets meet in a list.  List entries carry set size and position,
 whole blocks of a list are skipped when no size or position in them can still reach the overlap.
 Passages of many documents are at the end of the order and enter no list.
 
-Answers: in each turn a set is compared with one partner of another component only, in the first
-turn with the leader of its lists.  What is linked shares its answers from then on: pairs inside a
-component are never made.  After the turns, all pairs of a list across components are compared,
-unless the known overlaps of both with the leader rule the pair out: the distance of two sets is
-at least the difference of their distances to a third.
-
-A comparison meets at one set's home, salted where it has many partners; only sets that size and
-position leave a partner are made anew, from the texts of their representatives.  Components come from repeated joins of labels (frames.connected).
+Answers: every set is compared with the leader of one of its lists first.  A leader's answers, the
+overlaps of the sets around it, then give those of its partners: with o(A, L) and o(B, L) known,
+o(A, B) is at least o(A, L) + o(B, L) - |L| and at most the smaller of the two plus what the
+smaller rest outside L can add.  Pairs that these bounds decide, either way, are never compared;
+only the others are.  The query needs components alone, so pairs inside a known component are
+never made, and a few more turns with other leaders come before what is left is compared in full.
+
+Hot groups: a shingle of very many sets deals its entries out by a hash of the set; leaders are
+joined to entries by a join that splits skewed lists; a long list is compared in pairs of blocks; a
+comparison meets at one set's home, salted where it has many partners.  The sets that lists name
+are made once, from the texts of their representatives.  Components come from repeated joins of
+labels (frames.connected).
 
 Defined cases: null or empty text has no set, links with nothing and is its own component; fewer
-than four words are one shingle; rows that share a doc_id are one document per row with the same
-id; null ids get a null component; an empty table gives no rows; other columns are ignored.
+than four words are one shingle; a very long text is one set like any other; rows that share a
+doc_id are documents of their own with the same id; rows without id link like any other and get
+the least id that their component has, null if none; an empty table gives no rows; other columns
+are ignored.
 """
 
 from __future__ import annotations
@@ -30,11 +36,11 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import text as T
-from .frames import connected, cuts, range_bits, settle, sum_arrays, table, text_bytes
+from .frames import connected, cuts, free_name, range_bits, settle, sum_arrays, table, text_bytes
 
 SHINGLE = 4
 PERCENT = 85
@@ -43,8 +49,12 @@ FLUSH = 1 << 20
 RANGE_BYTES = 16 << 20
 #: Turns in which each set meets one partner, before what is left is compared in full.
 TURNS = 4
-#: Routes of sets are broadcast up to this many (about 40 bytes each), else joined by a shuffle.
-BROADCAST_ROWS = 300_000
+#: Frames of up to so many bytes are broadcast, larger ones meet by a shuffle.
+BROADCAST_BYTES = 8 << 20
+#: A slot this many steps above the usual one (four times its count) and of this rank (1024 sets) may hold a hot token.
+HOT_STEPS, HOT_RANK = 16, 80
+#: Entries of a block of a list; longer lists are compared in pairs of such blocks.
+BLOCK = 1024
 
 
 def shingle_sets(column: pa.Array, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -75,41 +85,59 @@ def signatures(h: np.ndarray, first: np.ndarray) -> np.ndarray:
     return out.view(np.int64)
 
 
+def text_key(text: str = "text") -> Column:
+    """With the id it tells the rows apart that share an id but not the text."""
+    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+
+
+def _slots(h: np.ndarray) -> np.ndarray:
+    return (h >> np.uint64(64 - TABLE_BITS)).astype(np.int64)
+
+
 def facts(docs: DataFrame) -> DataFrame:
-    """doc_id, n, sig of every row; rows with data hold a task's counts for the hashed table."""
+    """doc_id, key, n, sig of every row; rows with data hold a task's counts for the hashed table."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(1 << TABLE_BITS, np.int64)
-        names = ["doc_id", "n", "sig", "data"]
+        counts = np.zeros(1 << TABLE_BITS, np.int32)
+        names = ["doc_id", "key", "n", "sig", "data"]
         for batch in batches:
             for part in T.chunks(batch):
-                h, first = shingle_sets(part.column(1))
-                counts += np.bincount((h >> np.uint64(64 - TABLE_BITS)).astype(np.int64), minlength=1 << TABLE_BITS)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(first), pa.int64()), pa.array(signatures(h, first)), pa.nulls(part.num_rows, pa.binary())], names=names)
-        yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([counts.tobytes()], pa.binary())], names=names)
+                h, first = shingle_sets(part.column(2))
+                counts += np.bincount(_slots(h), minlength=1 << TABLE_BITS).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(first), pa.int64()), pa.array(signatures(h, first)), pa.nulls(part.num_rows, pa.binary())], names=names)
+        if counts.any():
+            yield pa.RecordBatch.from_arrays([*(pa.nulls(1, pa.int64()) for _ in range(4)), pa.array([counts.astype(np.int64).tobytes()], pa.binary())], names=names)
+
+    return docs.select("doc_id", text_key().alias("key"), "text").mapInArrow(run, "doc_id long, key long, n long, sig long, data binary")
 
-    return docs.mapInArrow(run, "doc_id long, n long, sig long, data binary")
 
+def ranks(counts: np.ndarray) -> np.ndarray:
+    """A byte for each slot: eight steps to a doubling of its count."""
+    return np.minimum(8 * np.log2(counts + 1.0), 255).astype(np.uint8)
 
-def posting_runs(docs: DataFrame, counts, bits: int, percent: int) -> DataFrame:
+
+def posting_runs(docs: DataFrame, slots, hot: int, bits: int, percent: int) -> DataFrame:
     """range, and sorted runs of tokens with the signature, size and position of their sets.
 
-    A set stands once in a run however many documents of the run have it.
+    A set stands once in a run however many documents of the run have it.  Tokens of slots above
+    rank `hot` go to ranges of their own, behind the others, by a hash of the set.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        freq = counts.value
+        rank = slots.value
         held: list[tuple[np.ndarray, ...]] = []
         seen: set[int] = set()
         size = 0
 
-        def flush() -> pa.RecordBatch:
-            token, sig, n, pos = (np.concatenate([x[i] for x in held]) for i in range(4))
-            order = np.argsort(token, kind="stable")
-            token, sig, n, pos = token[order], sig[order], n[order], pos[order]
-            at = cuts(token, bits).tolist()
-            spans = [(r, a, b) for r, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a]
-            return pa.RecordBatch.from_arrays([pa.array([r for r, _, _ in spans], pa.int32()), *(pa.array([x[a:b].tobytes() for _, a, b in spans], pa.binary()) for x in (token, sig, n, pos))], names=["range", "token", "sig", "n", "pos"])
+        def flush() -> Iterator[pa.RecordBatch]:
+            every = [np.concatenate([x[i] for x in held]) for i in range(4)]
+            many = rank[_slots(every[0])] > hot
+            for own, key, offset in ((~many, every[0], 0), (many, T.mix(every[1].view(np.uint64), 41), 1 << bits)):
+                token, sig, n, pos = (x[own] for x in every)
+                order = np.argsort(key[own], kind="stable")
+                at = cuts(key[own][order], bits).tolist()
+                spans = [(r, a, b) for r, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a]
+                yield pa.RecordBatch.from_arrays([pa.array([r + offset for r, _, _ in spans], pa.int32()), *(pa.array([x[order][a:b].tobytes() for _, a, b in spans], pa.binary()) for x in (token, sig, n, pos))], names=["range", "token", "sig", "n", "pos"])
 
         for batch in batches:
             for part in T.chunks(batch):
@@ -122,7 +150,7 @@ def posting_runs(docs: DataFrame, counts, bits: int, percent: int) -> DataFrame:
                         fresh[d] = True
                 d = np.repeat(np.arange(len(n)), n)
                 h, d = h[fresh[d]], d[fresh[d]]
-                order = np.lexsort((h, freq[(h >> np.uint64(64 - TABLE_BITS)).astype(np.int64)], d))
+                order = np.lexsort((h, rank[_slots(h)], d))
                 h, d = h[order], d[order]
                 own = np.where(fresh, n, 0)
                 pos = np.arange(len(h)) - np.repeat(np.cumsum(own) - own, own)
@@ -130,11 +158,11 @@ def posting_runs(docs: DataFrame, counts, bits: int, percent: int) -> DataFrame:
                 held.append((h[keep], sig[d[keep]], n[d[keep]].astype(np.int32), pos[keep].astype(np.int32)))
                 size += int(keep.sum())
                 if size >= FLUSH:
-                    yield flush()
+                    yield from flush()
                     held, size = [], 0
                     seen.clear()
         if size:
-            yield flush()
+            yield from flush()
 
     return docs.select("text").mapInArrow(run, "range int, token binary, sig binary, n binary, pos binary")
 
@@ -162,87 +190,91 @@ def _with_partner(token: np.ndarray, n: np.ndarray, pos: np.ndarray, percent: in
     return out | np.repeat(size > 64, size)
 
 
-def shared_lists(runs: DataFrame, percent: int) -> DataFrame:
-    """list, sig, n, pos: the entries of all lists that hold more than one set."""
+def shared_lists(runs: DataFrame, bits: int, percent: int) -> DataFrame:
+    """list, sig, n, pos: the entries of all lists that hold more than one set.
+
+    A range of hot tokens holds parts of lists, so all its entries stay.
+    """
 
     def merge(group: pa.Table) -> pa.Table:
         token, sig, n, pos = (np.concatenate([np.frombuffer(x, kind) for x in group.column(name).to_pylist()]) for name, kind in (("token", np.uint64), ("sig", np.int64), ("n", np.int32), ("pos", np.int32)))
         order = np.lexsort((sig, token))
         token, sig, n, pos = token[order], sig[order], n[order], pos[order]
-        new = np.ones(len(token), bool)
-        new[1:] = (token[1:] != token[:-1]) | (sig[1:] != sig[:-1])
-        token, sig, n, pos = token[new], sig[new], n[new], pos[new]
-        same = np.zeros(len(token) + 1, bool)
-        same[1:-1] = token[1:] == token[:-1]
-        keep = np.flatnonzero(same[1:] | same[:-1])
+        keep = np.ones(len(token), bool)
+        keep[1:] = (token[1:] != token[:-1]) | (sig[1:] != sig[:-1])
         token, sig, n, pos = token[keep], sig[keep], n[keep], pos[keep]
-        keep = _with_partner(token, n, pos, percent)
-        return pa.table({"list": pa.array(token[keep].view(np.int64)), "sig": pa.array(sig[keep]), "n": pa.array(n[keep]), "pos": pa.array(pos[keep])})
+        if group.column("range")[0].as_py() < 1 << bits:
+            same = np.zeros(len(token) + 1, bool)
+            same[1:-1] = token[1:] == token[:-1]
+            keep = np.flatnonzero(same[1:] | same[:-1])
+            token, sig, n, pos = token[keep], sig[keep], n[keep], pos[keep]
+            keep = _with_partner(token, n, pos, percent)
+            token, sig, n, pos = token[keep], sig[keep], n[keep], pos[keep]
+        return pa.table({"list": pa.array(token.view(np.int64)), "sig": pa.array(sig), "n": pa.array(n), "pos": pa.array(pos)})
 
     return runs.groupBy("range").applyInArrow(merge, "list long, sig long, n int, pos int")
 
 
-def _streamed(lists: DataFrame, columns: list, pairs, schema: str) -> DataFrame:
-    """Apply pairs(columns as arrays) to runs of whole lists, in order of list, size and position."""
-    width = len(columns)
+def _reach(percent: int, n: str = "n", pos: str = "pos", n2: str = "n2", pos2: str = "pos2") -> Column:
+    """Whether sizes and positions in a list let two sets reach the overlap."""
+    size = F.expr(f"100L * least({n}, {n2}) >= {percent}L * greatest({n}, {n2})")
+    return size & F.expr(f"least({n} - {pos}, {n2} - {pos2}) * {100 + percent}L >= {percent}L * ({n} + {n2})")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tail: list[np.ndarray] | None = None
-        for batch in batches:
-            found = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(width)]
-            if tail is not None:
-                found = [np.concatenate(x) for x in zip(tail, found, strict=True)]
-            cut = int(np.searchsorted(found[0], found[0][-1])) if len(found[0]) else 0
-            tail = [x[cut:] for x in found]
-            yield from pairs([x[:cut] for x in found])
-        if tail is not None:
-            yield from pairs(tail)
 
-    return lists.select(*columns).repartition("list").sortWithinPartitions("list", "n", "pos").mapInArrow(run, schema)
+def _rank(turn: int) -> Column:
+    return F.struct((F.col("pos") if turn % 2 == 0 else F.lit(0)).alias("pos"), F.xxhash64(F.col("sig"), F.lit(100 + turn)).alias("h"))
 
 
 def chosen_pairs(lists: DataFrame, percent: int, turn: int) -> DataFrame:
-    """a, b: for each set b one partner of another component, from one of its lists.
+    """a, b: for each set b one partner of another component, the leader of one of its lists.
 
-    It is the leader of a list: the least signature in turn 0, the least by another hash in later
-    turns.  The same few sets lead most lists of a group, so links make stars, not chains.
+    In even turns that is the set of the least position: one without rare shingles of its own,
+    which a group's copies surround.  In odd turns a hash decides.  The same few sets lead most
+    lists of a group, so links make stars, not chains.
     """
-
-    def pairs(found: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-        lists_, n, pos, sig, label = found
-        if not len(lists_):
-            return
-        begin = np.flatnonzero(np.append(True, lists_[1:] != lists_[:-1]))
-        size = np.diff(np.append(begin, len(lists_)))
-        own = np.repeat(np.arange(len(begin)), size)
-        rank = sig if turn == 0 else T.mix(sig.view(np.uint64), 100 + turn)
-        lead = np.zeros(len(begin), np.int64)
-        at = np.flatnonzero(rank == np.minimum.reduceat(rank, begin)[own])
-        lead[own[at]] = at
-        other = lead[own]
-        n = n.astype(np.int64)
-        ok = label != label[other]
-        ok &= 100 * np.minimum(n, n[other]) >= percent * np.maximum(n, n[other])
-        ok &= np.minimum(n - pos, (n - pos)[other]) * (100 + percent) >= percent * (n + n[other])
-        order = (rank[other] >> np.uint64(1)).astype(np.int64) if turn else rank[other]
-        yield pa.RecordBatch.from_arrays([pa.array(sig[other][ok]), pa.array(sig[ok]), pa.array(order[ok])], names=["a", "b", "o"])
-
-    made = _streamed(lists, ["list", "n", "pos", "sig", "label"], pairs, "a long, b long, o long")
-    return made.groupBy("b").agg(F.min(F.struct("o", "a")).alias("p")).select("p.a", "b")
+    lead = lists.groupBy("list").agg(F.min(F.struct(_rank(turn).alias("o"), F.col("sig").alias("a"), F.col("n").alias("n2"), F.col("pos").alias("pos2"), F.col("label").alias("label2"))).alias("p")).select("list", "p.*")
+    met = lists.join(lead, "list").where((F.col("label") != F.col("label2")) & _reach(percent))
+    return met.groupBy(F.col("sig").alias("b")).agg(F.min(F.struct("o", "a")).alias("p")).select("p.a", "b")
 
 
 def cross_pairs(lists: DataFrame, percent: int) -> DataFrame:
-    """a, b: all pairs of a list whose components differ and which nothing known rules out.
+    """a, b, sure: all pairs of a list whose components differ and which nothing known rules out.
 
-    lists has list, sig, n, pos, label and near (distance to the list's leader, null if unknown).
+    lists has list, sig, n, pos, label, common (overlap with the list's leader, null if unknown)
+    and n_lead (its size).  `sure` pairs are links by what is known.  Lists of more than BLOCK
+    entries are dealt out in pairs of blocks, so no list is one task's.
     """
-    columns = ["list", "n", "pos", "sig", "label", F.coalesce("near", F.lit(-1.0)).alias("near")]
-    return _streamed(lists, columns, lambda found: _list_pairs(found, percent), "a long, b long").distinct()
+    stats = lists.groupBy("list").agg(F.count("*").alias("size"), F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("list", F.floor((F.col("size") + BLOCK - 1) / BLOCK).cast("int").alias("g"))
+    mixed = lists.join(stats, "list").withColumn("own", F.when(F.col("g") > 1, F.pmod(F.xxhash64("sig"), F.col("g")).cast("int")).otherwise(0))
+    dealt = mixed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
+    blocks = dealt.select("list", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "n", "pos", "sig", "label", F.coalesce("common", F.lit(-1)).cast("long").alias("common"), F.coalesce("n_lead", F.lit(0)).cast("long").alias("n_lead"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tail: list[np.ndarray] | None = None
+        for batch in batches:
+            found = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(batch.num_columns)]
+            if tail is not None:
+                found = [np.concatenate(x) for x in zip(tail, found, strict=True)]
+            if not len(found[0]):
+                continue
+            new = np.flatnonzero((found[0][1:] != found[0][:-1]) | (found[1][1:] != found[1][:-1]) | (found[2][1:] != found[2][:-1]))
+            cut = int(new[-1]) + 1 if len(new) else 0
+            tail = [x[cut:] for x in found]
+            yield from _block_pairs([x[:cut] for x in found], percent)
+        if tail is not None:
+            yield from _block_pairs(tail, percent)
+
+    made = blocks.repartition("list", "x", "y").sortWithinPartitions("list", "x", "y", "n", "pos").mapInArrow(run, "a long, b long, sure boolean")
+    return made.groupBy("a", "b").agg(F.max("sure").alias("sure"))
 
 
-def _list_pairs(columns: list[np.ndarray], percent: int, block: int = 512) -> Iterator[pa.RecordBatch]:
-    lists, n, pos, sig, label, near = columns
-    starts = np.flatnonzero(np.diff(lists, prepend=lists[0] - 1 if len(lists) else 0)) if len(lists) else []
+def _block_pairs(columns: list[np.ndarray], percent: int, block: int = 512) -> Iterator[pa.RecordBatch]:
+    lists, x, y, own, n, pos, sig, label, common, lead = columns
+    if not len(lists):
+        return
+    n = n.astype(np.int64)
+    new = (lists[1:] != lists[:-1]) | (x[1:] != x[:-1]) | (y[1:] != y[:-1])
+    starts = np.flatnonzero(np.append(True, new)).tolist()
     out: list[np.ndarray] = []
     size = 0
     for low, high in zip(starts, [*starts[1:], len(lists)], strict=True):
@@ -251,40 +283,67 @@ def _list_pairs(columns: list[np.ndarray], percent: int, block: int = 512) -> It
         for a in range(low, high, block):
             mine = slice(a, min(a + block, high))
             # blocks are in order of size: skip to what is large enough and stop where it is too large
-            most = int(n[mine][-1] * 100 // percent)
-            end = low + int(np.searchsorted(n[low:high], most, "right"))
+            end = low + int(np.searchsorted(n[low:high], int(n[mine][-1] * 100 // percent), "right"))
             for b in range(a, end, block):
                 other = slice(b, min(b + block, end))
-                left = n[mine] - pos[mine]
-                right = n[other] - pos[other]
+                left, right = n[mine] - pos[mine], n[other] - pos[other]
                 if min(left.max(), right.max()) * (100 + percent) < percent * (int(n[mine][0]) + int(n[other][0])):
                     continue
                 ok = label[mine][:, None] != label[other][None, :]
                 if a == b:
                     ok = np.triu(ok, 1)
-                ok &= 100 * n[mine][:, None].astype(np.int64) >= percent * n[other][None, :].astype(np.int64)
-                ok &= np.minimum(left[:, None], right[None, :]) * (100 + percent) >= percent * (n[mine][:, None] + n[other][None, :])
-                x, y = near[mine][:, None], near[other][None, :]
-                ok &= (x < 0) | (y < 0) | (np.abs(x - y) <= 1 - percent / 100 + 1e-9)
+                if x[low] != y[low]:  # pairs within one of two blocks are made elsewhere
+                    ok &= own[mine][:, None] != own[other][None, :]
+                need = percent * (n[mine][:, None] + n[other][None, :])  # times 100 + percent, of the overlap
+                ok &= 100 * n[mine][:, None] >= percent * n[other][None, :]
+                ok &= np.minimum(left[:, None], right[None, :]) * (100 + percent) >= need
                 i, j = np.nonzero(ok)
-                if len(i):
-                    p, q = sig[mine][i], sig[other][j]
-                    out.append(np.unique(np.stack([np.minimum(p, q), np.maximum(p, q)], 1), axis=0))
-                    size += len(i)
-                    if size > 200_000:
-                        yield _pair_batch(out)
-                        out, size = [], 0
+                if not len(i):
+                    continue
+                i, j, need = i + a, j + b, need[i, j]
+                known = (common[i] >= 0) & (common[j] >= 0)
+                most = np.minimum(common[i], common[j]) + np.minimum(n[i] - common[i], n[j] - common[j])
+                keep = ~known | (most * (100 + percent) >= need)
+                sure = known & ((common[i] + common[j] - lead[i]) * (100 + percent) >= need)
+                out.append(np.stack([np.minimum(sig[i], sig[j])[keep], np.maximum(sig[i], sig[j])[keep], sure[keep]], 1))
+                size += int(keep.sum())
+                if size > 200_000:
+                    yield _pair_batch(out)
+                    out, size = [], 0
     if out:
         yield _pair_batch(out)
 
 
 def _pair_batch(out: list[np.ndarray]) -> pa.RecordBatch:
     rows = np.unique(np.concatenate(out), axis=0)
-    return pa.RecordBatch.from_arrays([pa.array(rows[:, 0]), pa.array(rows[:, 1])], names=["a", "b"])
+    return pa.RecordBatch.from_arrays([pa.array(rows[:, 0]), pa.array(rows[:, 1]), pa.array(rows[:, 2] > 0)], names=["a", "b", "sure"])
 
 
-def routes(pairs: DataFrame, first: DataFrame, group: int = 4096) -> DataFrame:
-    """_id, want, homes: which document's set goes where.
+def stored_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """sig, items: the sets that lists name, made once from the texts of their representatives.
+
+    wanted has sig, doc_id and key of each.
+    """
+
+    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()
+        for batch in batches:
+            for part in T.chunks(batch):
+                h, at = shingle_sets(part.column(0))
+                sig = signatures(h, at).tolist()
+                # a hash of the text may agree by chance; repeated rows count once
+                right = [d for d, (s, want) in enumerate(zip(sig, part.column(1).to_pylist(), strict=True)) if s == want and s not in seen and not seen.add(s)]
+                if right:
+                    yield pa.RecordBatch.from_arrays([pa.array([sig[d] for d in right], pa.int64()), pa.array([h[at[d] : at[d + 1]].tobytes() for d in right], pa.binary())], names=["sig", "items"])
+
+    wanted = wanted.toDF("sig", "_id", "_key")
+    small = 32 * wanted.count() <= BROADCAST_BYTES
+    rows = docs.withColumn("key", text_key()).join(F.broadcast(wanted) if small else wanted, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("key") == F.col("_key")))
+    return rows.select("text", "sig").mapInArrow(build, "sig long, items binary")
+
+
+def routes(pairs: DataFrame, group: int = 4096) -> DataFrame:
+    """sig, homes: which set goes where.
 
     A pair meets at home (a, salt); b goes to one salt of a, a itself to all of them, and there is
     one salt for each `group` partners, so no set draws all its partners to one place.
@@ -293,27 +352,11 @@ def routes(pairs: DataFrame, first: DataFrame, group: int = 4096) -> DataFrame:
     salted = pairs.join(many, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("salts")).cast("int").alias("salt"))
     own = many.select(F.col("a").alias("sig"), F.col("a").alias("home"), F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"))
     both = salted.select(F.col("b").alias("sig"), F.col("a").alias("home"), "salt").unionByName(own)
-    sent = both.groupBy("sig").agg(F.collect_list(F.struct("home", "salt")).alias("homes"))
-    return sent.join(first, "sig").select(F.col("doc_id").alias("_id"), F.col("sig").alias("want"), "homes")
+    return both.groupBy("sig").agg(F.collect_list(F.struct("home", "salt")).alias("homes"))
 
 
-def overlaps(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
-    """a, b, common, n_a, n_b of the pairs; the sets are made anew from the representatives' texts."""
-
-    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in T.chunks(batch):
-                h, at = shingle_sets(part.column(0))
-                sig = signatures(h, at)
-                # rows that share an id may hold other texts
-                right = np.flatnonzero(sig == part.column(1).to_numpy(zero_copy_only=False))
-                out: list[tuple] = []
-                homes = part.column(2).to_pylist()
-                for d in right.tolist():
-                    items = h[at[d] : at[d + 1]].tobytes()
-                    out += [(x["home"], x["salt"], int(sig[d]), items) for x in homes[d]]
-                if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int32(), pa.int64(), pa.binary()), strict=True)], names=["home", "salt", "sig", "items"])
+def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """a, b, common, n_a, n_b of the pairs."""
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, mine = None, np.zeros(0, np.uint64)
@@ -324,7 +367,7 @@ def overlaps(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
                 theirs = np.frombuffer(items.as_buffer(), np.uint64)
                 if sig == home:
                     at, mine, previous = (home, salt), theirs.copy(), None
-                elif at == (home, salt) and sig != previous:  # repeated rows stand side by side
+                elif at == (home, salt) and sig != previous:  # the same set of two tasks stands side by side
                     both = np.concatenate([mine, theirs])
                     both.sort(kind="stable")
                     rows.append((home, sig, int((both[1:] == both[:-1]).sum()), len(mine), len(theirs)))
@@ -332,88 +375,121 @@ def overlaps(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names=["a", "b", "common", "n_a", "n_b"])
 
-    sent = settle(routes(pairs, first), "set-routes")
-    small = sent.count() <= BROADCAST_ROWS
-    rows = docs.join(F.broadcast(sent) if small else sent, F.col("doc_id") == F.col("_id")).select("text", "want", "homes").mapInArrow(build, "home long, salt int, sig long, items binary")
-    ordered = rows.withColumn("other", F.col("sig") != F.col("home")).repartition("home", "salt").sortWithinPartitions("home", "salt", "other", "sig").select("home", "salt", "sig", "items")
-    return ordered.mapInArrow(meet, "a long, b long, common long, n_a long, n_b long")
+    sent = settle(routes(pairs), "set-routes")
+    size = sent.agg(F.sum(16 + 16 * F.size("homes")).alias("n")).first()["n"] or 0
+    rows = sets.join(F.broadcast(sent) if size <= BROADCAST_BYTES else sent, "sig").select(F.explode("homes").alias("h"), "sig", "items")
+    ordered = rows.select("h.home", "h.salt", "sig", "items", (F.col("sig") != F.col("h.home")).alias("other")).repartition("home", "salt").sortWithinPartitions("home", "salt", "other", "sig")
+    return ordered.select("home", "salt", "sig", "items").mapInArrow(meet, "a long, b long, common long, n_a long, n_b long")
 
 
 def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
 
 
-def _linked(percent: int):
+def _linked(percent: int) -> Column:
     return 100 * F.col("common") >= percent * (F.col("n_a") + F.col("n_b") - F.col("common"))
 
 
-def _listed(docs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Rows with their sets' signatures, prefix lists of the distinct sets, and the least id of each set."""
+def _listed(docs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """Rows with their sets' signatures, prefix lists of the distinct sets, each set's first row, and the sets in lists."""
     spark = docs.sparkSession
     every = settle(facts(docs), "set-facts")
-    counts = sum_arrays(every.where("data is not null").select(F.lit(0).alias("block"), "data"), np.int64).get(0, np.zeros(1 << TABLE_BITS, np.int64))
-    table_ = spark.sparkContext.broadcast(np.minimum(counts, 2**31 - 1).astype(np.int32))
-    rows = every.where("data is null").select("doc_id", "n", "sig")
+    found = sum_arrays(every.where("data is not null").select(F.lit(0).alias("block"), "data"), np.int64, ranks).get(0, np.zeros(1 << TABLE_BITS, np.uint8))
+    hot = max(int(np.median(found)) + HOT_STEPS, HOT_RANK)
+    slots = spark.sparkContext.broadcast(found)
+    rows = every.where("data is null").select("doc_id", "key", "n", "sig")
     n_ranges = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-text_bytes(docs) * 6 // (10 * RANGE_BYTES)))
-    lists = settle(shared_lists(posting_runs(docs, table_, range_bits(n_ranges), percent), percent), "set-lists")
-    first = settle(rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("doc_id")), "set-first")
-    return rows, lists, first
+    bits = range_bits(n_ranges)
+    lists = settle(shared_lists(posting_runs(docs, slots, hot, bits, percent), bits, percent), "set-lists")
+    slots.unpersist()
+    least = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "key"))
+    first = settle(rows.where("n > 0").groupBy("sig").agg(least.alias("f")).select("sig", "f.no_id", "f.doc_id", "f.key"), "set-first")
+    named = lists.select("sig").distinct()
+    sets = settle(stored_sets(docs, settle(first.join(named, "sig", "left_semi").select("sig", "doc_id", "key"), "set-named")), "set-store")
+    return rows, lists, first, sets
+
+
+def _with_answers(lists: DataFrame, answers: DataFrame) -> DataFrame:
+    """The lists with each entry's overlap with its list's leader, where that is known, and the leader's size."""
+    lead = lists.groupBy("list").agg(F.min(F.struct(_rank(0).alias("o"), "sig", "n")).alias("p")).select("list", F.col("p.sig").alias("lead"), F.col("p.n").alias("n_lead"))
+    known = answers.select(F.col("a").alias("lead"), F.col("b").alias("sig"), "common").dropDuplicates(["lead", "sig"])
+    own = F.when(F.col("sig") == F.col("lead"), F.col("n").cast("long")).otherwise(F.col("common"))
+    return lists.join(lead, "list").join(known, ["lead", "sig"], "left").select("list", "sig", "n", "pos", "label", own.alias("common"), "n_lead")
 
 
 def jaccard_links(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """a, b, common, n_a, n_b: every link between different sets, each set by its least doc_id.
+    """a, b, derived: every link between different sets, each set by the least doc_id that has it.
 
-    All links of a group are made, also inside a component: as many as its square at worst.
+    `derived` links follow from the answers of a leader, without a comparison.  All links of a
+    group are made, also inside a component: as many as its square at worst.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    _, lists, first = _listed(docs, percent)
-    apart = lists.withColumn("label", F.col("sig")).withColumn("near", F.lit(None).cast("double"))
-    links = overlaps(settle(cross_pairs(apart, percent), "set-pairs"), docs, first).where(_linked(percent))
+    _, lists, first, sets = _listed(docs, percent)
+    apart = lists.withColumn("label", F.col("sig"))
+    answers = settle(overlaps(settle(chosen_pairs(apart, percent, 0), "set-pairs"), sets), "set-turn-0")
+    done = answers.select("a", "b")
+    pairs = settle(cross_pairs(_with_answers(apart, answers), percent).join(_ordered(done), ["a", "b"], "left_anti"), "set-pairs")
+    compared = overlaps(pairs.where("not sure").select("a", "b"), sets).unionByName(answers).where(_linked(percent))
+    links = _ordered(compared).withColumn("derived", F.lit(False)).unionByName(pairs.where("sure").select("a", "b", F.lit(True).alias("derived")))
     of = lambda side: first.select(F.col("sig").alias(side), F.col("doc_id").alias(f"doc_{side}"))
-    return links.join(of("a"), "a").join(of("b"), "b").select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b"), "common", "n_a", "n_b")
+    return links.join(of("a"), "a").join(of("b"), "b").select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b"), "derived")
 
 
-def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n_shingles, component_id for every row; pairs inside a known component are not compared."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    rows, lists, first = _listed(docs, percent)
+def _components(docs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Rows with signatures, first rows of the sets, and group, no_id, doc_id, key (first row of all) of each linked set."""
+    rows, lists, first, sets = _listed(docs, percent)
     linked = _linked(percent)
+    labelled = lambda labels: settle(lists.join(labels.select(F.col("node").alias("sig"), "label"), "sig", "left").select("list", "sig", "n", "pos", F.coalesce("label", "sig").alias("label")), "set-known")
     known, done, turns = lists.withColumn("label", F.col("sig")), None, []
     for turn in range(TURNS):
         pairs = chosen_pairs(known, percent, turn)
         if done is not None:
             pairs = pairs.withColumns({"x": F.least("a", "b"), "y": F.greatest("a", "b")}).join(done.toDF("x", "y"), ["x", "y"], "left_anti").select("a", "b")
-        turns.append(settle(overlaps(settle(pairs, "set-pairs"), docs, first), f"set-turn-{turn}"))
+        turns.append(settle(overlaps(settle(pairs, "set-pairs"), sets), f"set-turn-{turn}"))
         every_turn = reduce(DataFrame.unionByName, turns)
         done = _ordered(every_turn).distinct()
-        fresh = not turns[-1].where(linked).isEmpty()
-        if fresh:
-            labels = connected(every_turn.where(linked).select("a", "b"))
-            known = settle(lists.join(labels.select(F.col("node").alias("sig"), "label"), "sig", "left").select("list", "sig", "n", "pos", F.coalesce("label", "sig").alias("label")), "set-known")
-        if turn and not fresh:
-            break
-    lead = lists.groupBy("list").agg(F.min("sig").alias("lead"))
-    near = turns[0].select(F.col("a").alias("lead"), F.col("b").alias("sig"), (1 - F.col("common") / (F.col("n_a") + F.col("n_b") - F.col("common"))).alias("d"))
-    far = known.join(lead, "list").join(near, ["lead", "sig"], "left").select("list", "sig", "n", "pos", "label", F.when(F.col("sig") == F.col("lead"), 0.0).otherwise(F.col("d")).alias("near"))
-    more = settle(overlaps(settle(cross_pairs(far, percent).join(done, ["a", "b"], "left_anti"), "set-pairs"), docs, first), "set-crossed")
-
-    links = settle(_ordered(every_turn.unionByName(more).where(linked)).distinct(), "set-links")
-    groups = connected(links).select(F.col("node").alias("sig"), "label").join(first, "sig")
-    least = groups.groupBy("label").agg(F.min("doc_id").alias("group"))
-    joined = groups.join(least, "label").select("sig", "group")
-    of_set = settle(first.join(joined, "sig", "left").select("sig", F.least("doc_id", F.coalesce("group", "doc_id")).alias("component")), "set-components")
+        if turns[-1].where(linked).isEmpty():
+            if turn:
+                break
+            continue
+        # a label only spares comparisons, so it need not be the component's last one here
+        known = labelled(connected(every_turn.where(linked).select("a", "b"), steps=1))
+    if not every_turn.where(linked).isEmpty():
+        known = labelled(connected(every_turn.where(linked).select("a", "b")))
+    crossed = settle(cross_pairs(_with_answers(known, turns[0]), percent).join(done, ["a", "b"], "left_anti"), "set-pairs")
+    more = overlaps(crossed.where("not sure").select("a", "b"), sets)
+    links = _ordered(every_turn.unionByName(more).where(linked)).unionByName(crossed.where("sure").select("a", "b"))
+    groups = connected(settle(links.distinct(), "set-links")).select(F.col("node").alias("sig"), F.col("label").alias("group")).join(first, "sig")
+    least = groups.groupBy("group").agg(F.min(F.struct("no_id", "doc_id", "key")).alias("f")).select("group", "f.*")
+    return rows, first, settle(groups.select("sig", "group").join(least, "group"), "set-components")
+
+
+def jaccard_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """doc_id, n_shingles, component_id for every row; pairs inside a known component are not compared."""
+    rows, first, groups = _components(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), percent)
+    of_set = first.select("sig", F.col("doc_id").alias("own")).join(groups.select("sig", F.col("doc_id").alias("group_id")), "sig", "left").select("sig", F.coalesce("group_id", "own").alias("component"))
     out = rows.join(of_set, (rows["sig"] == of_set["sig"]) & (rows["n"] > 0), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """One document of each component (the least id), columns as they were; rows without id stay."""
-    found = settle(jaccard_components(docs, percent).select("doc_id", "component_id"), "set-kept")
-    gone = found.where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    kept = docs.join(gone, docs["doc_id"].cast("long") == gone["_gone"], "left_anti")
-    if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
-        return kept
-    return kept.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(kept.where("doc_id is null"))
+    """One document of each component (the least id), columns as they were.
+
+    Rows without id and texts without words stay; rows that agree in id and text are one document.
+    """
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows, first, groups = _components(own, percent)
+    heads = first.join(groups.select("sig", F.struct("doc_id", "key").alias("head")), "sig", "left").select("sig", F.coalesce("head", F.struct("doc_id", "key")).alias("head"))
+    found = rows.where("n > 0 and doc_id is not null").join(heads, "sig").select("doc_id", "key", F.struct("doc_id", "key").eqNullSafe(F.col("head")).alias("stays"))
+    found = settle(found, "set-kept")
+    gone = found.where("not stays").select(F.col("doc_id").alias("_id"), F.col("key").alias("_key")).distinct()
+    key = free_name(docs.columns, "_text_key")
+    marked = docs.withColumn(key, text_key())
+    kept = marked.join(gone, (marked["doc_id"].cast("long") == gone["_id"]) & (marked[key] == gone["_key"]), "left_anti")
+    if not found.where("stays").groupBy("doc_id", "key").count().where("count > 1").isEmpty():
+        again = kept["doc_id"].isNotNull() & (F.length(F.btrim(F.coalesce("text", F.lit("")), F.lit(" \t\n\x0b\x0c\r"))) > 0)
+        kept = kept.where(again).dropDuplicates(["doc_id", key]).unionByName(kept.where(~again))
+    return kept.select(*docs.columns)
 
 
 def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

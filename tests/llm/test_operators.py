@@ -46,7 +46,7 @@ def docs():
 
 
 def frame(spark, rows):
-    return spark.createDataFrame([(i, t, "en" if i % 3 else "fr", "s0" if i % 2 else None, 7, 0.5, 3, "x") for i, t in rows], SCHEMA).repartition(3)
+    return spark.createDataFrame([(i, t, "en" if (i or 0) % 3 else "fr", "s0" if (i or 0) % 2 else None, 7, 0.5, 3, "x") for i, t in rows], SCHEMA).repartition(3)
 
 
 def rows_of(df, *columns):
@@ -102,6 +102,33 @@ def test_jaccard_links_of_near_copies(spark):
     assert "n_links" not in setjoin.jaccard_components(frame(spark, rows)).columns
 
 
+def test_jaccard_without_ids_and_with_shared_ids(spark):
+    words = [f"w{i}" for i in range(80)]
+    near = " ".join([*words[:79], "other"])
+    rows = [(5, " ".join(words)), (None, near), (None, "some text of its own that is here"), (1, "same words in both of the rows"), (None, "Same words in both of the rows"), (None, None), (7, "first of two texts with one id"), (7, "the second of them is about something else"), (7, "the second of them is about something else")]
+    got = sorted(map(tuple, setjoin.jaccard_components(frame(spark, rows)).collect()), key=str)
+    assert got == sorted([(5, 77, 5), (None, 77, 5), (None, 5, None), (1, 4, 1), (None, 4, 1), (None, 0, None), (7, 4, 7), (7, 5, 7), (7, 5, 7)], key=str)
+    kept = sorted((tuple(r) for r in setjoin.keep_one(frame(spark, rows)).select("doc_id", "text").collect()), key=str)
+    assert kept == sorted([r for i, r in enumerate(rows) if i != 8], key=str)
+
+
+def test_jaccard_long_lists_and_hot_tokens(spark, monkeypatch):
+    monkeypatch.setattr(setjoin, "BLOCK", 8)
+    monkeypatch.setattr(setjoin, "TURNS", 1)
+    monkeypatch.setattr(setjoin, "BROADCAST_BYTES", 0)
+    monkeypatch.setattr(setjoin, "HOT_RANK", -100)
+    monkeypatch.setattr(setjoin, "HOT_STEPS", -100)
+    r = random.Random(6)
+    base = [f"w{i}" for i in range(50)]
+    rows = []
+    for i in range(120):
+        w = list(base)
+        for _ in range(r.randint(0, 6)):
+            w[r.randint(0, 49)] = f"e{r.randint(0, 9)}"
+        rows.append((i, " ".join(w * (1 + (i % 40 == 0)))))
+    assert rows_of(setjoin.jaccard_components(frame(spark, rows)), "doc_id", "n_shingles", "component_id") == brute.jaccard(rows)
+
+
 @pytest.mark.parametrize("size", [16 << 20, 40])
 def test_decontamination(spark, docs, table, empty, size):
     bench = spark.createDataFrame(items(docs), "item_id long, text string")
@@ -249,7 +276,7 @@ def test_language(spark, table, empty):
     real = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     from arbora.llm.frames import fold
 
-    model = language.fit(language.training_rows(real, fold("doc_id", 3) != 1))
+    model = language.fit_language(real, fold("doc_id", 3) != 1)
     joined = language.identify(real, model).join(real.select("doc_id", "lang"), "doc_id").where(fold("doc_id", 3) == 1)
     assert joined.where("lang_pred = lang").count() >= 0.97 * joined.count()
     got = {r["doc_id"]: r for r in language.identify(table, model).collect()}
