@@ -45,6 +45,15 @@ class Linkage:
             return F.when(F.col("npair") < pairs, F.lit(self.delta)).otherwise(F.col("dmax")).cast("double")
         return F.col("dmin").cast("double")
 
+    def value(self, n1: str = "nv", n2: str = "nu") -> Column:
+        """What distance() divides by the pairs (average), or the distance itself, as a whole number."""
+        pairs = F.col(n1) * F.col(n2)
+        if self.kind == "average":
+            return F.col("dsum") + (pairs - F.col("npair")) * self.delta
+        if self.kind == "maximum":
+            return F.when(F.col("npair") < pairs, F.lit(self.delta)).otherwise(F.col("dmax")).cast("long")
+        return F.col("dmin")
+
     def weight(self) -> Column:
         """(distance, smaller label, larger label): structs compare field by field."""
         return F.named_struct(F.lit("dist"), self.distance(), F.lit("l1"), F.col("lo"), F.lit("l2"), F.col("hi"))
@@ -118,14 +127,20 @@ def pair_mapping(pairs: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def update_graph(edges: DataFrame, mapping: DataFrame) -> DataFrame:
-    """Edges between the new clusters: both ends mapped, inner edges dropped, states combined."""
+    """Edges between the new clusters: both ends mapped, inner edges dropped, states combined.
+
+    The label of a new cluster is one of its members, so an edge with neither end in the mapping
+    meets no other one: it goes through as it is, and only the others are shuffled.
+    """
     low = mapping.select(F.col("member").alias("lo"), F.col("label").alias("llo"), F.col("size").alias("slo"))
     high = mapping.select(F.col("member").alias("hi"), F.col("label").alias("lhi"), F.col("size").alias("shi"))
     moved = edges.join(low, "lo", "left").join(high, "hi", "left")
+    touched = F.col("llo").isNotNull() | F.col("lhi").isNotNull()
     a, b = F.coalesce("llo", "lo"), F.coalesce("lhi", "hi")
     na, nb = F.coalesce("slo", "nlo"), F.coalesce("shi", "nhi")
-    ends = moved.where(a != b).select(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi"), F.when(a < b, na).otherwise(nb).alias("nlo"), F.when(a < b, nb).otherwise(na).alias("nhi"), *STATE)
-    return ends.groupBy("lo", "hi").agg(F.max("nlo").alias("nlo"), F.max("nhi").alias("nhi"), F.sum("dsum").alias("dsum"), F.sum("npair").alias("npair"), F.min("dmin").alias("dmin"), F.max("dmax").alias("dmax"))
+    ends = moved.where(touched & (a != b)).select(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi"), F.when(a < b, na).otherwise(nb).alias("nlo"), F.when(a < b, nb).otherwise(na).alias("nhi"), *STATE)
+    new = ends.groupBy("lo", "hi").agg(F.max("nlo").alias("nlo"), F.max("nhi").alias("nhi"), F.sum("dsum").alias("dsum"), F.sum("npair").alias("npair"), F.min("dmin").alias("dmin"), F.max("dmax").alias("dmax"))
+    return moved.where(~touched).select("lo", "hi", "nlo", "nhi", *STATE).unionByName(new)
 
 
 def relabel(membership: DataFrame, mapping: DataFrame) -> DataFrame:

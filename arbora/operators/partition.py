@@ -4,33 +4,37 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .graph import STATE, Linkage, directed, hubs, nearest
-from .local_merge import INF, Member, merge_partition
+from .graph import Linkage, directed, hubs, nearest
+from .local_merge import INF, MAX_MEMBERS, Members, merge_partitions
 
 PARTS = "hub, member, size, nbrs, far"
+#: List entries that a worker gathers before it merges the partitions they make up.
+ENTRIES = 500_000
 OUT = "hub long, member long, new_label long, new_size long"
 
 
-def _entry() -> Column:
-    return F.struct("w", "u", "nu", *STATE)
+def _entry(linkage: Linkage) -> Column:
+    """dist, u, nu and value; in one list the order by (dist, u) is that of the weights."""
+    return F.struct(F.col("w.dist").alias("dist"), "u", "nu", linkage.value().alias("value"))
 
 
 def _far(nbrs: Column, more: Column, delta: int) -> Column:
     """What is heavier: with edges left out, the last one kept; else absent pairs, all at delta."""
-    last = F.element_at(nbrs, -1)["w"]
-    whole = F.struct(F.lit(float(delta)).alias("dist"), F.lit(INF).alias("l1"), F.lit(INF).alias("l2"))
-    return F.when(more, F.struct(last["dist"].alias("dist"), last["l1"].alias("l1"), last["l2"].alias("l2"))).otherwise(whole)
+    last = F.element_at(nbrs, -1)
+    whole = F.struct(F.lit(float(delta)).alias("dist"), F.lit(INF).alias("label"))
+    return F.when(more, F.struct(last["dist"].alias("dist"), last["u"].alias("label"))).otherwise(whole)
 
 
 def edge_lists(edges: DataFrame, linkage: Linkage, k_l: int) -> DataFrame:
     """v, size, nbrs (at most k_l, lightest first), far.  The limit by rank runs before the shuffle too."""
     order = Window.partitionBy("v").orderBy("w")
     top = directed(edges, linkage).withColumn("r", F.row_number().over(order)).where(F.col("r") <= k_l + 1)
-    lists = top.groupBy("v").agg(F.max("nv").alias("size"), F.array_sort(F.collect_list(_entry())).alias("all"))
+    lists = top.groupBy("v").agg(F.max("nv").alias("size"), F.array_sort(F.collect_list(_entry(linkage))).alias("all"))
     cut = lists.select("v", "size", F.slice("all", 1, k_l).alias("nbrs"), (F.size("all") > k_l).alias("more"))
     return cut.select("v", "size", "nbrs", _far(F.col("nbrs"), F.col("more"), linkage.delta).alias("far"))
 
@@ -40,10 +44,12 @@ def members(lists: DataFrame, theta: int, k_n: int, near_only: bool = False) ->
 
     A smaller partition can only merge less, never wrongly: near_only trades rounds for shuffle.
     """
-    hub_rows = hubs(lists.select("v", F.col("nbrs")[0]["u"].alias("u"), F.col("nbrs")[0]["w"].alias("w")), theta)
+    u = F.col("nbrs")[0]["u"]
+    weight = F.struct(F.col("nbrs")[0]["dist"].alias("dist"), F.least("v", u).alias("l1"), F.greatest("v", u).alias("l2"))
+    hub_rows = hubs(lists.select("v", u.alias("u"), weight.alias("w")), theta)
     own = hub_rows.select(F.col("hub").alias("v")).join(lists.select("v", "nbrs"), "v")
     close = F.slice("nbrs", 1, k_n)
-    near = F.transform(F.filter(close, lambda e: e["w"]["dist"] <= theta) if near_only else close, lambda e: e["u"])
+    near = F.transform(F.filter(close, lambda e: e["dist"] <= theta) if near_only else close, lambda e: e["u"])
     return own.select(F.col("v").alias("hub"), F.explode(F.concat(F.array("v"), near)).alias("member"))
 
 
@@ -69,7 +75,7 @@ def hub_radii(edges: DataFrame, linkage: Linkage, theta: int, factor: int = 10)
     return h.join(r.withColumnRenamed("v", "hub"), "hub").join(reach, "hub", "left").select("hub", F.greatest("r", F.coalesce("m", F.lit(0.0))).alias("r"))
 
 
-def radius_partitions(edges: DataFrame, linkage: Linkage, theta: int, factor: int = 10, max_members: int = 20_000) -> DataFrame:
+def radius_partitions(edges: DataFrame, linkage: Linkage, theta: int, factor: int = 10, max_members: int = MAX_MEMBERS) -> DataFrame:
     """Members within the hub's radius, and of each member the edges within the same radius.
 
     Such partitions have no bound of their own; one above max_members fails the job.
@@ -84,10 +90,10 @@ def radius_partitions(edges: DataFrame, linkage: Linkage, theta: int, factor: in
     rows = inside.groupBy("hub", "member").agg(
         F.max("nv").alias("size"),
         F.max("r").alias("r"),
-        F.array_sort(F.collect_list(F.when(F.col("w.dist") <= F.col("r"), _entry()))).alias("nbrs"),
+        F.array_sort(F.collect_list(F.when(F.col("w.dist") <= F.col("r"), _entry(linkage)))).alias("nbrs"),
         F.max(F.col("w.dist") > F.col("r")).alias("more"),
     )
-    edge_of = F.struct(F.when(F.col("more"), F.col("r")).otherwise(F.lit(float(linkage.delta))).alias("dist"), F.lit(INF).alias("l1"), F.lit(INF).alias("l2"))
+    edge_of = F.struct(F.when(F.col("more"), F.col("r")).otherwise(F.lit(float(linkage.delta))).alias("dist"), F.lit(INF).alias("label"))
     return rows.select("hub", "member", "size", "nbrs", edge_of.alias("far"))
 
 
@@ -98,43 +104,40 @@ def random_partitions(edges: DataFrame, linkage: Linkage, theta: int, parts: int
 
 
 def local_merge(parts: DataFrame, theta: int, linkage: Linkage) -> DataFrame:
-    """hub, member, new_label, new_size from each partition; partitions stream through a worker one by one."""
-
-    def one(hub: int, rows: list[dict]) -> list[tuple[int, int, int, int]]:
-        state = {"average": "dsum", "maximum": "dmax", "minimum": "dmin"}[linkage.kind]
-        found = []
-        for r in rows:
-            nbrs = []
-            for e in r["nbrs"]:
-                value = e[state]
-                missing = r["size"] * e["nu"] - e["npair"]
-                if linkage.kind == "average":
-                    value += missing * linkage.delta
-                elif linkage.kind == "maximum" and missing:
-                    value = linkage.delta
-                nbrs.append((e["u"], e["nu"], value, value))
-            found.append(Member(r["member"], r["size"], nbrs, (r["far"]["dist"], r["far"]["l1"], r["far"]["l2"])))
-        return [(hub, *x) for x in merge_partition(found, theta, linkage.kind, linkage.delta)]
+    """hub, member, new_label, new_size from each partition; partitions stream through a worker, some at a time.
+
+    A partition's numbers come as Arrow arrays and stay arrays; no row becomes a Python object.
+    """
+    columns = ["hub", "member", "size", F.col("far.dist").alias("dist"), F.col("far.label").alias("label"), "nbrs.u", "nbrs.nu", "nbrs.value"]
+
+    def merge(pieces: list[pa.RecordBatch]) -> pa.RecordBatch:
+        flat = lambda c: np.concatenate([p.column(c).flatten().to_numpy(zero_copy_only=False) for p in pieces])
+        plain = lambda c: np.concatenate([p.column(c).to_numpy(zero_copy_only=False) for p in pieces])
+        counts = np.concatenate([np.diff(p.column("u").offsets.to_numpy()) for p in pieces])
+        first = np.concatenate(([0], np.cumsum(counts)))
+        found = Members(plain("hub"), plain("member"), plain("size"), plain("dist"), plain("label"), first, flat("u"), flat("nu"), flat("value"))
+        out = merge_partitions(found, theta, linkage.kind, linkage.delta)
+        return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out], names=[x.split()[0] for x in OUT.split(", ")])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = [x.split()[0] for x in OUT.split(", ")]
-        hub, held, out = None, [], []
+        held: list[pa.RecordBatch] = []
+        entries = 0
         for batch in batches:
-            for r in batch.to_pylist():
-                if r["hub"] != hub:
-                    if held:
-                        out += one(hub, held)
-                    hub, held = r["hub"], []
-                held.append(r)
-            if len(out) > 10_000:
-                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], names=names)
-                out = []
+            if not batch.num_rows:
+                continue
+            hub = batch.column("hub").to_numpy()
+            # whole partitions are merged; the last one may go on in the next batch
+            cut = len(hub) - int((hub[::-1] != hub[-1]).argmax()) if hub[0] != hub[-1] else 0
+            held.append(batch.slice(0, cut))
+            entries += len(batch.column("u").flatten())
+            if cut and entries > ENTRIES:
+                yield merge(held)
+                held, entries = [], 0
+            held.append(batch.slice(cut))
         if held:
-            out += one(hub, held)
-        if out:
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], names=names)
+            yield merge(held)
 
-    return parts.repartition("hub").sortWithinPartitions("hub", "member").mapInArrow(run, OUT)
+    return parts.select(*columns).repartition("hub").sortWithinPartitions("hub", "member").mapInArrow(run, OUT)
 
 
 def integrate(local_out: DataFrame) -> DataFrame:

@@ -80,7 +80,7 @@ for _name in ("points", "copurchase"):
     )
     _add(
         f"s_{_name}_edge_lists",
-        _stage(_w, lambda e, k, w: P.edge_lists(e, k, w.caps[1]).select("v", F.explode("nbrs").alias("e")).select("v", "e.u", "e.w.dist")),
+        _stage(_w, lambda e, k, w: P.edge_lists(e, k, w.caps[1]).select("v", F.explode("nbrs").alias("e")).select("v", "e.u", "e.dist")),
         _g + f"select v, u, dist from ranked where r <= {_kl}",
     )
     _add(

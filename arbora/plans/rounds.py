@@ -10,7 +10,7 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import graph as G
@@ -19,6 +19,8 @@ from ..sources.storage import materialise
 
 TRACE = "round int, clusters_in long, edges_in long, hubs long, merges long, part_rows long, shuffle_rows long, shuffle_bytes long, secs double"
 EDGE_BYTES = 72
+#: Rounds whose mappings are applied to the items in one go.
+RELABEL = 8
 
 
 @dataclass
@@ -33,33 +35,50 @@ class Clustering:
         return spark.createDataFrame([tuple(r[n] for n in names) for r in self.rounds], TRACE)
 
 
+def _relabelled(membership: DataFrame, mappings: list[DataFrame]) -> DataFrame:
+    for mapping in mappings:
+        membership = G.relabel(membership, mapping)
+    return materialise(membership, "membership")
+
+
 def _loop(edges: DataFrame, items: DataFrame, theta: int, linkage: G.Linkage, step, max_rounds: int, prune: bool) -> Clustering:
+    """Rounds until a step merges nothing.
+
+    Counts of a round come with the write of its mapping and from one pass over its edges; items
+    get their labels at the end, RELABEL rounds at a time, so no round moves all items.
+    """
     live = edges.where(F.col("lo").isNotNull())
     if prune:
         live = G.prune_dead(live, linkage, theta)
     live = materialise(live, "edges")
     membership = items.select("item", F.col("item").alias("label"))
     out = Clustering(membership, live)
+    waiting: list[DataFrame] = []
     while len(out.rounds) < max_rounds:
         began = time.perf_counter()
         mapping, facts = step(live)
-        mapping = materialise(mapping, "mapping")
-        counts = mapping.agg(F.count("*").alias("n"), F.countDistinct("label").alias("k")).first()
+        seen = Observation()
+        mapping = materialise(mapping.observe(seen, F.count("*").alias("n"), F.count_if(F.col("member") == F.col("label")).alias("k")), "mapping")
+        counts = seen.get
         if not counts["n"]:
             if G.has_work(live, linkage, theta):
                 raise RuntimeError("a round merged nothing although an edge is not above the threshold")
             break
-        edges_in = live.count()
-        clusters_in = live.select(F.explode(F.array("lo", "hi")).alias("v")).distinct().count()
+        ends = live.select(F.explode(F.array("lo", "hi")).alias("v")).groupBy("v").count()
+        sums = ends.agg(F.count("*").alias("clusters"), F.sum("count").alias("ends")).first()
         new = G.update_graph(live, mapping)
         if prune:
             new = G.prune_dead(new, linkage, theta)
         live = materialise(new, "edges")
-        membership = materialise(G.relabel(membership, mapping), "membership")
+        waiting.append(mapping)
+        if len(waiting) == RELABEL:
+            membership, waiting = _relabelled(membership, waiting), []
+        edges_in, clusters_in = sums["ends"] // 2, sums["clusters"]
         moved = 2 * edges_in + clusters_in + edges_in + facts.get("entries", 0)
         out.rounds.append({"round": len(out.rounds) + 1, "clusters_in": clusters_in, "edges_in": edges_in, "hubs": facts.get("hubs", counts["k"]), "merges": counts["n"] - counts["k"], "part_rows": facts.get("rows", 0), "shuffle_rows": moved, "shuffle_bytes": moved * EDGE_BYTES, "secs": time.perf_counter() - began})
         out.mappings.append(mapping)
-        out.membership, out.edges = membership, live
+        out.edges = live
+    out.membership = _relabelled(membership, waiting) if waiting else membership
     return out
 
 

@@ -21,11 +21,11 @@ def jaccard_edges(records: DataFrame, limit: int) -> DataFrame:
     """
     sets = _token_sets(records)
     keep = 1_000_000 - limit
-    tokens = sets.select("item", F.size("tokens").alias("n"), F.explode("tokens").alias("t"))
+    tokens = sets.select("item", F.size("tokens").cast("long").alias("n"), F.explode("tokens").alias("t"))
     rare = tokens.groupBy("t").agg(F.count("*").alias("df"))
     order = Window.partitionBy("item").orderBy("df", "t")
-    ranked = tokens.join(rare, "t").withColumn("r", F.row_number().over(order))
-    prefix = ranked.where(F.expr(f"r <= n - cast(ceil(n * {keep}L / 1000000D) as int) + 1")).select("t", "item", "n", "r")
+    ranked = tokens.join(rare, "t").withColumn("r", F.row_number().over(order).cast("long"))
+    prefix = ranked.where(F.expr(f"r <= n - cast(ceil(n * {keep}L / 1000000D) as long) + 1")).select("t", "item", "n", "r")
     other = prefix.select("t", F.col("item").alias("item2"), F.col("n").alias("n2"), F.col("r").alias("r2"))
     rest = 1 + F.least(F.col("n") - F.col("r"), F.col("n2") - F.col("r2"))
     met = prefix.join(other, "t").where((F.col("item") < F.col("item2")) & (F.least("n", "n2") * 1_000_000 >= F.greatest("n", "n2") * keep))
@@ -44,7 +44,7 @@ def _verified(met: DataFrame, sets: DataFrame, limit: int) -> DataFrame:
 def jaccard_edges_exact(records: DataFrame, limit: int) -> DataFrame:
     """The same by counting shared tokens of all pairs that share any; for checks on small tables."""
     sets = _token_sets(records)
-    t = sets.select("item", F.size("tokens").alias("n"), F.explode("tokens").alias("t"))
+    t = sets.select("item", F.size("tokens").cast("long").alias("n"), F.explode("tokens").alias("t"))
     u = t.select(F.col("item").alias("item2"), F.col("n").alias("n2"), "t")
     both = t.join(u, "t").where("item < item2").groupBy("item", "item2").agg(F.count("*").alias("i"), F.max("n").alias("n"), F.max("n2").alias("n2"))
     return both.select(F.col("item").alias("lo"), F.col("item2").alias("hi"), jaccard_micro(F.col("i"), F.col("n"), F.col("n2")).alias("d")).where(F.col("d") <= limit)

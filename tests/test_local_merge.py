@@ -3,7 +3,11 @@
 import itertools
 import random
 
-from arbora.operators.local_merge import INF, Member, merge_partition
+import time
+
+import numpy as np
+
+from arbora.operators.local_merge import INF, Members, merge_partitions
 from arbora.operators.sequential import cluster_rows
 
 
@@ -38,21 +42,21 @@ def hub_rounds(pairs, theta, kind, delta, items, k_n, k_l):
             return m, rounds
         rounds += 1
         best, outputs = {}, {}
-        for h in hubs:
-            members = []
-            for v in [h] + [x for w, x in near[h][: min(k_n, k_l)] if w[0] <= theta]:
+        members = []
+        for part, h in enumerate(hubs):
+            for v in sorted([h] + [x for w, x in near[h][: min(k_n, k_l)] if w[0] <= theta]):
                 listed = near[v][:k_l]
-                far = listed[-1][0] if len(near[v]) > k_l else (float(delta), INF, INF)
+                far = (listed[-1][0][0], listed[-1][1]) if len(near[v]) > k_l else (float(delta), INF)
                 nbrs = []
                 for _, x in listed:
                     s = e[min(v, x), max(v, x)]
                     missing = size[v] * size[x] - s[1]
                     value = s[0] + missing * delta if kind == "average" else s[2] if kind == "minimum" else delta if missing else s[3]
-                    nbrs.append((x, size[x], value, value))
-                members.append(Member(v, size[v], nbrs, far))
-            for a, label, n in merge_partition(members, theta, kind, delta):
-                outputs.setdefault((n, label), set()).add(a)
-                best[a] = max(best.get(a, (0, 0)), (n, label))
+                    nbrs.append((x, size[x], value))
+                members.append((part, v, size[v], nbrs, far))
+        for part, a, label, n in zip(*(x.tolist() for x in merge_partitions(arrays(members), theta, kind, delta)), strict=True):
+            outputs.setdefault((part, n, label), set()).add(a)
+            best[a] = max(best.get(a, (0, 0)), (n, label))
         sets = list(outputs.values())
         assert best and all(x <= y or y <= x or not x & y for x in sets for y in sets)  # outputs nest
         to = {a: label for a, (_, label) in best.items()}
@@ -68,6 +72,14 @@ def hub_rounds(pairs, theta, kind, delta, items, k_n, k_l):
             size[x] = size.get(x, 0) + 1
 
 
+def arrays(members):
+    flat = [x for *_, nbrs, _ in members for x in nbrs]
+    column = lambda i: np.array([x[i] for x in flat], np.int64)
+    first = np.concatenate(([0], np.cumsum([len(nbrs) for *_, nbrs, _ in members])))
+    own = lambda i: np.array([m[i] for m in members])
+    return Members(own(0), own(1), own(2), np.array([m[4][0] for m in members]), np.array([m[4][1] for m in members]), first, column(0), column(1), column(2))
+
+
 def groups(m):
     out = {}
     for i, x in m.items():
@@ -102,3 +114,16 @@ def test_random_graphs():
         kind, theta = r.choice(["average", "average", "maximum", "minimum"]), r.choice([200, 500, 800])
         k_n, k_l = r.choice([(1, 1), (2, 1), (4, 2), (3, 3), (6, 2), (50, 50)])
         assert sequential(pairs, theta, kind, delta, items) == hub_rounds(pairs, theta, kind, delta, items, k_n, k_l)[0], seed
+
+
+def test_full_partition_is_fast():
+    r = np.random.default_rng(1)
+    n = 501
+    x = np.sort(r.integers(0, 10**6, n))
+    d = np.abs(x[:, None] - x[None, :]) + 1
+    other = np.array([[j for j in range(n) if j != i] for i in range(n)])
+    members = Members(np.zeros(n, np.int64), np.arange(n), np.ones(n, np.int64), np.full(n, 10.0**7), np.full(n, INF), np.arange(n + 1) * (n - 1), other.ravel(), np.ones(n * (n - 1), np.int64), d[np.arange(n)[:, None], other].ravel())
+    began = time.perf_counter()
+    _, merged, label, _ = merge_partitions(members, 10**6, "average", 10**7)
+    assert len(merged) == n and len(set(label.tolist())) == 1
+    assert time.perf_counter() - began < 1.0
