@@ -50,6 +50,11 @@ def free_name(columns: list[str], name: str) -> str:
     return name
 
 
+def text_key(text: str = "text"):
+    """With the id it tells the rows apart that share an id but not the text."""
+    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+
+
 def text_bytes(docs: DataFrame) -> int:
     return docs.agg(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
 

@@ -2,16 +2,17 @@
 
 Keys are lines stripped of white space with A-Z lower-cased; only keys of `min_chars` code points
 and more count.  Keys travel as 128-bit hashes.  First each hash is summarised (documents that
-hold it, the largest of them); summaries are combined before they are shuffled, so a line of a
-third of all documents is no hot group.  The summaries of the keys in most documents go to the
-occurrences as a bounded broadcast.  Where there are more keys, the rest are range-partitioned by
-hash and streamed with their occurrences in order of document and position.  An occurrence
-outside its key's keeper is dropped.  What goes back to a document is a sparse
-bitmap: one 64-bit word for each 64 lines of which any is dropped.  Text never moves with keys.
-
-Defined cases: null or empty text is one empty line and keeps it; rows that share a doc_id are one
-document when documents are counted, and each loses the lines that any of them loses at the same
-place, so equal rows get equal results; other columns are ignored; an empty table gives no rows.
+hold it, the largest of them); summaries are combined before they are shuffled.  Then hashes are
+range-partitioned, each key's summary before its occurrences in order of document and position,
+and streamed: an occurrence outside its key's keeper is dropped.  A salt from the document deals
+every key out to SALTS groups with a summary each, so a line of a third of all documents is no hot
+group.  What goes back to a document is a sparse bitmap: one 64-bit word for each 64 lines of
+which any is dropped.  Text never moves with keys.
+
+Defined cases: null or empty text is one empty line and keeps it; a very long text is split into
+its lines like any other; rows that share a doc_id are one document when documents are counted,
+but each loses its own lines only; rows without id count for nothing and keep every line; other
+columns pass through; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -19,12 +20,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .frames import free_name, settle, table
+from .frames import free_name, table, text_key
 
 BLANK = " \t\n\x0b\x0c\r"
 UPPER, LOWERED = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-#: So many key summaries are broadcast at most (24 bytes each).
-BROADCAST_ROWS = 200_000
+#: Groups that the occurrences of one key are dealt out to.
+SALTS = 16
 
 
 def split_lines(text: Column) -> Column:
@@ -38,48 +39,40 @@ def line_key(line: Column) -> Column:
 
 
 def occurrences(docs: DataFrame, min_chars: int) -> DataFrame:
-    """doc_id, text_hash, position and hash (h, g) of every line that counts."""
+    """doc_id, key (of the text), position and hash (h, g) of every line that counts."""
     long_enough = F.filter(
         F.transform(split_lines(F.col("text")), lambda x, i: F.struct(i.alias("i"), F.btrim(x, F.lit(BLANK)).alias("x"))),
         lambda s: F.length(s["x"]) >= min_chars,
     )
-    lines = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.explode(long_enough).alias("s")).select("doc_id", F.col("s.i").alias("i"), line_key(F.col("s.x")).alias("k"))
-    return lines.select("doc_id", "i", F.xxhash64("k").alias("h"), F.xxhash64(F.lit(11), "k").alias("g"))
+    own = docs.where(F.col("doc_id").isNotNull())
+    lines = own.select(F.col("doc_id").cast("long").alias("doc_id"), text_key().alias("key"), F.explode(long_enough).alias("s")).select("doc_id", "key", F.col("s.i").alias("i"), line_key(F.col("s.x")).alias("k"))
+    return lines.select("doc_id", "key", "i", F.xxhash64("k").alias("h"), F.xxhash64(F.lit(11), "k").alias("g"))
 
 
 def repeated_keys(lines: DataFrame, min_docs: int) -> DataFrame:
-    """h, g, n, keeper: keys held by at least `min_docs` documents."""
+    """h, g, keeper: keys held by at least `min_docs` documents, and the largest of these."""
     pairs = lines.groupBy("h", "g", "doc_id").agg(F.lit(1).alias("one"))
     found = pairs.groupBy("h", "g").agg(F.count("one").alias("n"), F.max("doc_id").alias("keeper"))
-    return found.where(F.col("n") >= min_docs)
-
-
-def later_occurrences(lines: DataFrame, keys: DataFrame, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
-    """doc_id, i of the occurrences that are not in their key's keeper.
-
-    The keys in most documents, at most `broadcast_rows` of them, are broadcast.  Only when there
-    are more keys, the others meet their occurrences in ranges of the hash, in order of document
-    and position; what is left in them is in few documents each, so no range is hot.
-    """
-    hot = settle(keys.orderBy(F.desc("n"), "h", "g").limit(broadcast_rows), "line-keys")
-    few = F.broadcast(hot.select("h", "g", "keeper"))
-    gone = lines.join(few, ["h", "g"]).where("doc_id < keeper").select("doc_id", "i")
-    if hot.count() < broadcast_rows:
-        return gone
-    rest = keys.join(F.broadcast(hot.select("h", "g")), ["h", "g"], "left_anti").select("h", "g", "keeper", F.lit(None).cast("long").alias("doc_id"), F.lit(-1).alias("i"))
-    cold = lines.join(F.broadcast(hot.select("h", "g")), ["h", "g"], "left_anti").select("h", "g", F.lit(None).cast("long").alias("keeper"), "doc_id", "i")
-    w = Window.partitionBy("h", "g").orderBy(F.asc_nulls_first("doc_id"), "i").rowsBetween(Window.unboundedPreceding, 0)
+    return found.where(F.col("n") >= min_docs).select("h", "g", "keeper")
+
+
+def later_occurrences(lines: DataFrame, keys: DataFrame, salts: int = SALTS) -> DataFrame:
+    """doc_id, key, i of the occurrences that are not in their key's keeper."""
+    none = F.lit(None).cast("long")
+    heads = keys.select("h", "g", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), "keeper", none.alias("doc_id"), none.alias("key"), F.lit(-1).alias("i"))
+    rest = lines.select("h", "g", F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int").alias("salt"), none.alias("keeper"), "doc_id", "key", "i")
     n = int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    merged = rest.unionByName(cold).repartitionByRange(n, "h", "g").withColumn("keeper", F.first("keeper", ignorenulls=True).over(w))
-    return gone.unionByName(merged.where("doc_id < keeper").select("doc_id", "i"))
+    w = Window.partitionBy("h", "g", "salt").orderBy(F.asc_nulls_first("doc_id"), "i").rowsBetween(Window.unboundedPreceding, 0)
+    streamed = heads.unionByName(rest).repartitionByRange(n, "h", "g", "salt").withColumn("keeper", F.first("keeper", ignorenulls=True).over(w))
+    return streamed.where("doc_id < keeper").select("doc_id", "key", "i")
 
 
-def line_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
-    """doc_id, dropped: map of word number to the bits of its dropped lines; only documents that drop."""
+def line_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
+    """doc_id, key, dropped: map of word number to the bits of its dropped lines; only documents that drop."""
     lines = occurrences(docs, min_chars)
-    gone = later_occurrences(lines, repeated_keys(lines, min_docs), broadcast_rows)
-    words = gone.groupBy("doc_id", F.expr("i div 64").cast("int").alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(i % 64 as int))")).alias("bits"))
-    return words.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("w", "bits"))).alias("dropped"))
+    gone = later_occurrences(lines, repeated_keys(lines, min_docs))
+    words = gone.groupBy("doc_id", "key", F.expr("i div 64").cast("int").alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(i % 64 as int))")).alias("bits"))
+    return words.groupBy("doc_id", "key").agg(F.map_from_entries(F.collect_list(F.struct("w", "bits"))).alias("dropped"))
 
 
 def is_dropped(dropped: Column, i: Column) -> Column:
@@ -90,10 +83,11 @@ def is_dropped(dropped: Column, i: Column) -> Column:
 
 def keep_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, columns: tuple[str, ...] = ("doc_id", "text"), name: str = "dropped") -> DataFrame:
     """The rows with their bitmaps in a column `name`; null where a document keeps every line."""
-    key = free_name([*docs.columns, name], "_doc")
-    bitmaps = line_bitmaps(docs, min_chars, min_docs).select(F.col("doc_id").alias(key), F.col("dropped").alias(name))
-    left = docs.select(*columns)
-    return left.join(bitmaps.hint("shuffle_hash"), left["doc_id"].cast("long") == bitmaps[key], "left").drop(key)
+    own, key = free_name([*docs.columns, name], "_doc"), free_name([*docs.columns, name], "_key")
+    mine = free_name([*docs.columns, name, key], "_text")
+    bitmaps = line_bitmaps(docs, min_chars, min_docs).select(F.col("doc_id").alias(own), F.col("key").alias(key), F.col("dropped").alias(name))
+    left = docs.select(*columns, text_key().alias(mine))
+    return left.join(bitmaps.hint("shuffle_hash"), (left["doc_id"].cast("long") == bitmaps[own]) & (left[mine] == bitmaps[key]), "left").drop(own, key, mine)
 
 
 def kept_lines(text: Column, dropped: Column) -> Column:

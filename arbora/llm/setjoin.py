@@ -40,7 +40,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import text as T
-from .frames import connected, cuts, free_name, range_bits, settle, sum_arrays, table, text_bytes
+from .frames import connected, cuts, free_name, range_bits, settle, sum_arrays, table, text_bytes, text_key
 
 SHINGLE = 4
 PERCENT = 85
@@ -85,11 +85,6 @@ def signatures(h: np.ndarray, first: np.ndarray) -> np.ndarray:
     return out.view(np.int64)
 
 
-def text_key(text: str = "text") -> Column:
-    """With the id it tells the rows apart that share an id but not the text."""
-    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
-
-
 def _slots(h: np.ndarray) -> np.ndarray:
     return (h >> np.uint64(64 - TABLE_BITS)).astype(np.int64)
 

@@ -146,14 +146,21 @@ def test_lines(spark, docs, table, empty, tmp_path):
     assert marked.count() == len(docs)
     texts = {(r["doc_id"], r["text"] or "") for r in lines.dedup_lines(table).collect()}
     assert texts == set(brute.lines(docs, keep_text=True))
-    cold = lines.line_bitmaps(table, broadcast_rows=1)  # most keys take the way through ranges
-    assert rows_of(cold.selectExpr("doc_id", "to_json(map_from_entries(array_sort(map_entries(dropped)))) as d"), "doc_id", "d") == rows_of(lines.line_bitmaps(table).selectExpr("doc_id", "to_json(map_from_entries(array_sort(map_entries(dropped)))) as d"), "doc_id", "d")
     path = str(tmp_path)
     table.write.parquet(f"{path}/documents.parquet")
     assert set(rows_of(registry.QUERIES["op7_line_dedup"](spark, path), "doc_id", "n_lines", "n_dropped", "kept_sha256")) == set(want)
     assert lines.keep_bitmaps(empty).count() == 0
 
 
+def test_lines_of_texts_that_share_an_id(spark):
+    common = "a line that is long enough to count and stands in many texts"
+    unique = "the only text of its kind, under an id that another text has too"
+    rows = [(i, f"{common}\nown {i}") for i in range(7)] + [(3, unique), (None, f"{common}\nno id")]
+    got = sorted((tuple(r) for r in lines.dedup_lines(frame(spark, rows)).select("doc_id", "text").collect()), key=str)
+    want = [(i, f"own {i}") for i in range(6)] + [(6, f"{common}\nown 6"), (3, unique), (None, f"{common}\nno id")]
+    assert got == sorted(want, key=str)
+
+
 def test_substrings(spark, docs, table, empty):
     got = substrings.dedup_substrings(table, bucket_bytes=4000)
     assert rows_of(got, "doc_id", "n_words", "n_removed", "kept_sha256") == brute.substrings(docs)
