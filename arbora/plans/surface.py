@@ -72,9 +72,9 @@ def rel_join_left(s, d):
     return R.join_eq(o, li, "o_orderkey", "left", "merge").groupBy("o_orderkey").agg(F.count("l_partkey").alias("n"), F.sum(cents("l_extendedprice")).alias("cents"))
 
 
-@query("select count(*) as n, count(c_custkey) as c, count(o_orderkey) as o from (select c_custkey, o_orderkey from customer full join (select * from orders where o_orderkey % 3 = 0) on c_custkey = o_custkey)")
+@query("select count(*) as n, count(c_custkey) as c, count(o_orderkey) as o from (select c_custkey, o_orderkey from customer full join orders on c_custkey = o_custkey)")
 def rel_join_full(s, d):
-    c, o = read_table(s, d, "customer").select("c_custkey"), read_table(s, d, "orders").where("o_orderkey % 3 = 0").select("o_orderkey", F.col("o_custkey").alias("c_custkey"))
+    c, o = read_table(s, d, "customer").select("c_custkey"), read_table(s, d, "orders").select("o_orderkey", F.col("o_custkey").alias("c_custkey"))
     o = o.withColumn("k", F.col("c_custkey"))
     return c.join(o, "c_custkey", "full").join(c.withColumn("has", F.lit(1)), "c_custkey", "left").agg(F.count("*").alias("n"), F.count("has").alias("c"), F.count("o_orderkey").alias("o"))
 
@@ -223,9 +223,9 @@ def rel_intersect_all(s, d):
     return t.where("doc_id % 2 = 0").select("lang").intersectAll(t.where("doc_id % 2 = 1").select("lang"))
 
 
-@query("select o_custkey as k from orders except select c_custkey from customer where c_custkey % 2 = 0 union all select 0 where false")
+@query("select c_custkey as k from customer except select o_custkey from orders")
 def rel_except(s, d):
-    return read_table(s, d, "orders").select(F.col("o_custkey").alias("k")).distinct().subtract(read_table(s, d, "customer").where("c_custkey % 2 = 0").select(F.col("c_custkey").alias("k")))
+    return read_table(s, d, "customer").select(F.col("c_custkey").alias("k")).subtract(read_table(s, d, "orders").select(F.col("o_custkey").alias("k")))
 
 
 @query("(select o_custkey as k from orders except all select c_custkey from customer) union all (select c_custkey from customer except all select o_custkey from orders)")
