@@ -7,16 +7,21 @@ letters of the same case and script, separators stay; a card keeps its first dig
 check digit, a phone its country code, an address its top domain, octets stay octets, and a name
 gets a given name of the gender that its title tells.
 
-The same entity gets the same surrogate in every document and spelling (coreference).  Collision
-check: no two entities of the corpus share a surrogate and no surrogate is an entity of the corpus;
-those that would get another attempt number, until none is left.  From attempt PATIENCE on, names,
-e-mail addresses and secrets get longer, so that their surrogates never run out; an entity of a
-fixed format that finds none raises an error.  Distinct entities are combined
-before they are shuffled, so an entity of a third of all documents is no hot group; attempt numbers
-other than 0 go to their documents by a join on the id, or as literals while they are few.
-
-Defined cases: null text stays null with no entities; text without entities stays as it is;
-repeated rows get equal results; other columns are ignored; an empty table gives no rows.
+The same entity gets the same surrogate in every document and spelling (coreference).  A name is
+its family name, whatever title, dot or given name stands before it, so `Mr Smith`, `Mr. Smith` and
+`Mr John Smith` stay one family; a given name is an entity of its own within its family and gender.
+Collision check: no two entities of the corpus share a surrogate and no surrogate is an entity of
+the corpus; those that would get another attempt number, until none is left.  From attempt PATIENCE
+on, names, e-mail addresses and secrets get longer, so that their surrogates never run out; an
+entity of a fixed format that finds none raises an error.  Distinct entities are combined before
+they are shuffled, so an entity of a third of all documents is no hot group; attempt numbers other
+than 0 go to their documents by a join on the id, or as literals while they are few.  Texts are
+searched once; they wait with what was found in the shared folder.
+
+Defined cases: null text stays null with no entities; text without entities stays as it is; a very
+long text is searched whole; a name without a title before it is not found; repeated rows get equal
+results; rows without id too; other columns pass through, and names of ours that they have get
+longer; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -24,7 +29,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .frames import free_name, settle, table
+from .frames import free_name, settle, table, text_key
 
 KEY = "surrogates-1"
 #: Attempt numbers up to this many are literals of the plan; more are joined by document.
@@ -47,8 +52,8 @@ PATTERNS = {
     "name": f"(?<![\\p{{L}}])(?:{MALE}|{FEMALE}|{NEUTRAL})\\.? \\p{{Lu}}[\\p{{L}}'-]+(?: \\p{{Lu}}[\\p{{L}}'-]+)?",
 }
 ANY = "|".join(PATTERNS.values())
-#: A text without any of these has no entity.
-HINT = f"[0-9@]|(?:{MALE}|{FEMALE}|{NEUTRAL})\\.? \\p{{Lu}}|(?i:token|password|passwd|secret|api.?key) ?[=:]|[A-Fa-f]{{32}}"
+#: A text without any of these has no entity: every pattern above holds one of them.
+HINT = f"[0-9@]|(?:{MALE}|{FEMALE}|{NEUTRAL})\\.? \\p{{Lu}}|(?i:token|password|passwd|secret|api.?key) {{0,2}}[=:]|[A-Fa-f]{{32}}|AKIA|sk-|ghp_"
 #: Given names by gender and script (fixed values).
 GIVEN = {
     "male": ["Adrian", "Bruno", "Carl", "David", "Emil", "Felix", "Georg", "Hugo", "Ivan", "Jonas", "Karl", "Leo", "Marco", "Noah", "Oscar", "Paul"],
@@ -70,9 +75,35 @@ def kind_of(m: Column) -> Column:
     return out.otherwise("secret")
 
 
+def _title(m: Column) -> Column:
+    return F.regexp_extract(m, f"^(?:{MALE}|{FEMALE}|{NEUTRAL})\\.? ", 0)
+
+
+def _gender(m: Column) -> Column:
+    title = _title(m)
+    return F.when(title.rlike(f"^(?:{MALE})\\.? $"), "male").when(title.rlike(f"^(?:{FEMALE})\\.? $"), "female").otherwise("neutral")
+
+
+def _family(m: Column) -> Column:
+    return F.substring_index(m, " ", -1)
+
+
+def _given(m: Column) -> Column:
+    """The given name between title and family name, or an empty string."""
+    rest = F.substring(m, F.length(_title(m)) + 1, F.length(m))
+    return F.when(rest.contains(" "), F.substring_index(rest, " ", 1)).otherwise("")
+
+
 def normal(m: Column, kind: Column) -> Column:
     """One form for all spellings of an entity."""
-    return F.when(kind.isin("ssn", "phone", "card"), F.regexp_replace(m, "[^0-9]", "")).when(kind == "iban", F.regexp_replace(m, " ", "")).when(kind == "secret", m).otherwise(F.lower(m))
+    return (
+        F.when(kind.isin("ssn", "phone", "card"), F.regexp_replace(m, "[^0-9]", ""))
+        .when(kind == "iban", F.regexp_replace(m, " ", ""))
+        .when(kind == "secret", m)
+        .when(kind == "name", F.lower(_family(m)))
+        .when(kind == "given", F.concat_ws(" ", _gender(m), F.lower(_given(m)), F.lower(_family(m))))
+        .otherwise(F.lower(m))
+    )
 
 
 def _stream(kind: Column, norm: Column, attempt: Column) -> Column:
@@ -142,20 +173,24 @@ def _longer(pick, start: Column, attempt: Column) -> Column:
     return F.when(more > 0, F.array_join(F.transform(F.sequence(start, start + more - 1), pick), "")).otherwise("")
 
 
-def _name(m: Column, stream: Column, attempt: Column) -> Column:
-    title = F.regexp_extract(m, f"^(?:{MALE}|{FEMALE}|{NEUTRAL})\\.? ", 0)
-    rest = F.substring(m, F.length(title) + 1, F.length(m))
-    cyrillic = rest.rlike("\\p{IsCyrillic}")
-    gender = F.when(title.rlike(f"^(?:{MALE})\\.? $"), "male").when(title.rlike(f"^(?:{FEMALE})\\.? $"), "female").otherwise("neutral")
-    given = F.lit("")
+def _family_name(m: Column, stream: Column, attempt: Column) -> Column:
+    cyrillic = _family(m).rlike("\\p{IsCyrillic}")
+    syllable = lambda i: F.when(cyrillic, _pick(SYLLABLES_CYRILLIC, _number(stream, i))).otherwise(_pick(SYLLABLES, _number(stream, i)))
+    return F.initcap(F.concat(*[syllable(F.lit(i)) for i in (1, 2, 3, 4)], _longer(syllable, F.lit(5), attempt)))
+
+
+def _given_name(m: Column, stream: Column, attempt: Column) -> Column:
+    cyrillic = _given(m).rlike("\\p{IsCyrillic}")
+    gender, first = _gender(m), _number(stream, F.lit(0))
+    out = F.lit("")
     for g in GIVEN:
-        given = F.when(gender == g, F.when(cyrillic, _pick(CYRILLIC[g], _number(stream, F.lit(0)))).otherwise(_pick(GIVEN[g], _number(stream, F.lit(0))))).otherwise(given)
+        out = F.when(gender == g, F.when(cyrillic, _pick(CYRILLIC[g], first)).otherwise(_pick(GIVEN[g], first))).otherwise(out)
     syllable = lambda i: F.when(cyrillic, _pick(SYLLABLES_CYRILLIC, _number(stream, i))).otherwise(_pick(SYLLABLES, _number(stream, i)))
-    family = F.initcap(F.concat(*[syllable(F.lit(i)) for i in (1, 2, 3, 4)], _longer(syllable, F.lit(5), attempt)))
-    return F.concat(title, F.when(rest.contains(" "), F.concat(given, F.lit(" "), family)).otherwise(family))
+    return F.concat(out, _longer(syllable, F.lit(1), attempt))
 
 
 def surrogate(m: Column, kind: Column, norm: Column, attempt: Column) -> Column:
+    """What replaces the entity; of a name its family name, of a given name that alone."""
     stream = _stream(kind, norm, attempt)
     every = F.length(m)
     letters = _longer(lambda i: _pick("abcdefghijklmnopqrstuvwxyz", _number(stream, i)), F.length(norm), attempt)
@@ -169,7 +204,8 @@ def surrogate(m: Column, kind: Column, norm: Column, attempt: Column) -> Column:
         .when(kind == "card", _card(m, stream))
         .when(kind == "phone", _filled(m, stream, code, every))
         .when(kind == "iban", _filled(m, stream, F.lit(2), every))
-        .when(kind == "name", _name(m, stream, attempt))
+        .when(kind == "name", _family_name(m, stream, attempt))
+        .when(kind == "given", _given_name(m, stream, attempt))
         .when((kind == "secret") & m.rlike("^(?:[0-9a-f]+|[0-9A-F]+)$"), F.concat(_hex_filled(m, stream), digits))
         .when(kind == "secret", F.concat(_filled(m, stream, F.lit(0), every), digits))
         .otherwise(_filled(m, stream, F.lit(0), every))
@@ -183,8 +219,14 @@ def found(text: Column) -> Column:
     return F.transform(typed, lambda e: F.struct(e["m"].alias("m"), e["kind"].alias("kind"), normal(e["m"], e["kind"]).alias("norm")))
 
 
+def units(entities: Column) -> Column:
+    """The entities with the given names among them as entities of their own."""
+    given = F.transform(F.filter(entities, lambda e: (e["kind"] == "name") & (_given(e["m"]) != "")), lambda e: F.struct(e["m"].alias("m"), F.lit("given").alias("kind"), normal(e["m"], F.lit("given")).alias("norm")))
+    return F.concat(entities, given)
+
+
 def attempts(entities: DataFrame, most: int = 20) -> DataFrame:
-    """kind, norm, attempt > 0 of entities (doc_id, kind, norm, m) whose first surrogate is taken.
+    """kind, norm, attempt > 0 of entities (kind, norm, m) whose first surrogate is taken.
 
     An error after `most` rounds in a row in which no entity found a surrogate.
     """
@@ -193,7 +235,9 @@ def attempts(entities: DataFrame, most: int = 20) -> DataFrame:
     real = known.select("kind", F.col("norm").alias("made"), F.lit(1).alias("real"))
     left, idle = None, 0
     while True:
-        made = state.withColumn("s", surrogate(F.col("m"), F.col("kind"), F.col("norm"), F.col("attempt"))).withColumn("made", normal(F.col("s"), F.col("kind"))).drop("s")
+        new = state.withColumn("s", surrogate(F.col("m"), F.col("kind"), F.col("norm"), F.col("attempt")))
+        of_given = F.concat_ws(" ", F.substring_index("norm", " ", 1), F.lower("s"), F.substring_index("norm", " ", -1))
+        made = new.withColumn("made", F.when(F.col("kind") == "given", of_given).otherwise(normal(F.col("s"), F.col("kind")))).drop("s")
         rank = F.row_number().over(Window.partitionBy("kind", "made").orderBy("attempt", "norm"))
         # who has the surrogate first keeps it, unless it is an entity itself
         bad = made.withColumn("r", rank).join(real, ["kind", "made"], "left").withColumn("again", (F.col("r") > 1) | F.col("real").isNotNull())
@@ -211,23 +255,31 @@ def attempts(entities: DataFrame, most: int = 20) -> DataFrame:
 
 def with_surrogates(docs: DataFrame) -> DataFrame:
     """All columns of docs with the text changed, and n_entities and kinds (sorted types found)."""
-    mark, extra = free_name(docs.columns, "_found"), free_name(docs.columns, "_attempts")
-    marked = docs.withColumn(mark, found(F.col("text")))
-    entities = docs.select(F.explode(found(F.col("text"))).alias("e")).select("e.kind", "e.norm", "e.m")
-    again = attempts(entities)
+    mark, extra, own, key = (free_name(docs.columns, x) for x in ("_found", "_attempts", "_doc", "_text_key"))
+    number, kinds = free_name(docs.columns, "n_entities"), free_name(docs.columns, "kinds")
+    marked = settle(docs.withColumn(mark, found(F.col("text"))), "found")
+    each = F.explode(units(F.col(mark))).alias("e")
+    again = attempts(marked.select(each).select("e.kind", "e.norm", "e.m"))
     rows = again.limit(LITERALS + 1).collect()
     if len(rows) <= LITERALS:
         pairs = [x for r in rows for x in (F.lit(f"{r['kind']}|{r['norm']}"), F.lit(r["attempt"]))]
         marked = marked.withColumn(extra, F.create_map(*pairs) if pairs else F.lit(None).cast("map<string,int>"))
     else:
-        at = docs.select(F.col("doc_id").alias("_d"), F.explode(found(F.col("text"))).alias("e")).select("_d", "e.kind", "e.norm").distinct()
-        own = at.join(again, ["kind", "norm"]).groupBy("_d").agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("|", "kind", "norm").alias("k"), "attempt"))).alias(extra))
-        marked = marked.join(own.hint("shuffle_hash"), marked["doc_id"] == own["_d"], "left").drop("_d")
-    attempt = lambda e: F.coalesce(F.try_element_at(F.col(extra), F.concat_ws("|", e["kind"], e["norm"])), F.lit(0))
-    new = F.transform(F.col(mark), lambda e: surrogate(e["m"], e["kind"], e["norm"], attempt(e)))
+        marked = marked.withColumn(key, text_key())
+        at = marked.select(F.col("doc_id").alias(own), F.col(key).alias("_k"), each).select(own, "_k", "e.kind", "e.norm").distinct()
+        found_at = at.join(again, ["kind", "norm"]).groupBy(own, "_k").agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("|", "kind", "norm").alias("k"), "attempt"))).alias(extra))
+        marked = marked.join(found_at.hint("shuffle_hash"), marked["doc_id"].eqNullSafe(found_at[own]) & (marked[key] == found_at["_k"]), "left").drop(own, "_k", key)
+    attempt = lambda kind, norm: F.coalesce(F.try_element_at(F.col(extra), F.concat_ws("|", kind, norm)), F.lit(0))
+
+    def replaced(e: Column) -> Column:
+        new = surrogate(e["m"], e["kind"], e["norm"], attempt(e["kind"], e["norm"]))
+        of_given, given = normal(e["m"], F.lit("given")), _given(e["m"])
+        first = F.when(given != "", F.concat(surrogate(e["m"], F.lit("given"), of_given, attempt(F.lit("given"), of_given)), F.lit(" "))).otherwise("")
+        return F.when(e["kind"] == "name", F.concat(_title(e["m"]), first, new)).otherwise(new)
+
     between = F.split(F.col("text"), ANY, -1)
-    text = F.when(F.size(mark) == 0, F.col("text")).otherwise(F.array_join(F.zip_with(between, new, lambda a, b: F.concat(a, F.coalesce(b, F.lit("")))), ""))
-    return marked.withColumns({"text": F.when(F.col("text").isNotNull(), text), "n_entities": F.greatest(F.size(mark), F.lit(0)).cast("long"), "kinds": F.array_sort(F.array_distinct(F.transform(F.col(mark), lambda e: e["kind"])))}).drop(mark, extra)
+    text = F.when(F.size(mark) == 0, F.col("text")).otherwise(F.array_join(F.zip_with(between, F.transform(F.col(mark), replaced), lambda a, b: F.concat(a, F.coalesce(b, F.lit("")))), ""))
+    return marked.withColumns({"text": F.when(F.col("text").isNotNull(), text), number: F.greatest(F.size(mark), F.lit(0)).cast("long"), kinds: F.array_sort(F.array_distinct(F.transform(F.col(mark), lambda e: e["kind"])))}).drop(mark, extra)
 
 
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
