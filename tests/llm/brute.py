@@ -120,6 +120,27 @@ def rules(docs):
     return sorted(out)
 
 
+BOILERPLATE = re.compile("licensed under|all rights reserved|copyright|cookie|javascript|terms of (use|service)|privacy policy|subscribe|sign in|log in|lorem ipsum", re.I)
+
+
+def line_fails(x):
+    symbols, bare, n = len(re.findall(r"[#*$%&|<>]", x)), sum(map(len, SPACE_WORD.findall(x))), len(SPACE_WORD.findall(x))
+    pieces = re.split("[|›»·•→]", x)
+    menu = len(pieces) >= 3 and all(1 <= len(p) <= 30 for p in pieces)
+    return symbols * 8 > bare or symbols * 2 > n or menu or bool(BOILERPLATE.search(x)) or x.count("!") * 2 > n + 2 or not re.search("[.!?;:,…。！？；：،؟।]", x)
+
+
+def kept(docs):
+    """doc_id, verdict and characters lost, by the line rules."""
+    verdicts = []
+    for d, t in docs:
+        failed = rules([(d, t)])[0][-1]
+        words = sum(map(len, SPACE_WORD.findall(t or "")))
+        lost = sum(sum(map(len, SPACE_WORD.findall(x))) for x in (t or "").split("\n") if SPACE_WORD.search(x) and line_fails(x))
+        verdicts.append((d, not failed and 100 * lost <= 50 * words, lost))
+    return sorted(verdicts)
+
+
 def unigrams(docs):
     counts = collections.Counter()
     split = [(d, SPACE_WORD.findall(lower(t or "")) + ["\0end"]) for d, t in docs]

@@ -190,6 +190,8 @@ def test_rules(docs, table, empty):
     got = rules.quality_rules(table)
     assert rows_of(got, "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed") == brute.rules(docs)
     assert all(not (r["kept"] and r["base_failed"]) for r in got.collect())
+    menus = [(900 + i, f"Home › News{i} › Sport » About\n{t}") for i, (_, t) in enumerate(docs) if t and i % 3 == 0]
+    assert rows_of(rules.quality_rules(frame(table.sparkSession, docs + menus)), "doc_id", "kept", "lost_chars") == brute.kept(docs + menus)
     assert rules.quality_rules(empty).count() == 0
 
 
