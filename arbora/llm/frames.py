@@ -11,6 +11,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .text import release
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -86,8 +88,9 @@ def cuts(keys: np.ndarray, bits: int) -> np.ndarray:
     return np.concatenate(([0], np.searchsorted(keys, edges), [len(keys)]))
 
 
-def _added(parts: DataFrame, dtype, width: int) -> DataFrame:
-    """Partial sums of arrays (block int, data binary), made as a stream in `width` tasks."""
+def _added(parts: DataFrame, dtype, last=None) -> DataFrame:
+    """Sums of the arrays (block int, data binary) of each partition by block, added up as a stream."""
+    wide = np.int64 if np.issubdtype(dtype, np.integer) else dtype
 
     def add(batches):
         sums: dict[int, np.ndarray] = {}
@@ -97,34 +100,28 @@ def _added(parts: DataFrame, dtype, width: int) -> DataFrame:
                 if block in sums:
                     sums[block] += x
                 else:
-                    sums[block] = x.copy()
+                    sums[block] = x.astype(wide)
         for block, x in sums.items():
-            yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([x.tobytes()], pa.binary())], names=["block", "data"])
+            yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([(x if last is None else last(x)).tobytes()], pa.binary())], names=["block", "data"])
 
-    return parts.repartition(width).mapInArrow(add, "block int, data binary")
+    return parts.select("block", "data").mapInArrow(add, "block int, data binary")
 
 
-def sum_arrays(parts: DataFrame, dtype, last=None) -> dict[int, np.ndarray]:
-    """Sums of equal-length arrays (block int, data binary) by block number.
+def sum_arrays(parts: DataFrame, dtype, blocks: int, last=None) -> dict[int, np.ndarray]:
+    """Sums of equal-length arrays (block int, data binary) by block number; integers become 64 bits wide.
 
-    A tree: as many tasks as the session has shuffle partitions add what the map tasks made, the
-    square root of that many add their sums, one task adds the rest.  The driver gets each block
-    once; `last` may shrink a block in that task before it goes.
+    A tree: as many tasks as the session has shuffle partitions add what the map tasks made, then
+    as many add these by block and the square root of that many groups, then one task a block adds
+    the rest.  The driver gets each block once; `last` may shrink it before it goes.
     """
     width = int(parts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    level = _added(parts, dtype, width)
+    wide = np.int64 if np.issubdtype(dtype, np.integer) else dtype
+    level = _added(parts.repartition(width), dtype)
     if width > 16:
-        level = _added(level, dtype, math.isqrt(width))
-    level = _added(level, dtype, 1)
-    if last is not None:
-
-        def shrink(batches):
-            for batch in batches:
-                found = [last(np.frombuffer(x.as_buffer(), dtype)) for x in batch.column(1)]
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x.tobytes() for x in found], pa.binary())], names=["block", "data"])
-
-        level = level.mapInArrow(shrink, "block int, data binary")
-    return {r["block"]: np.frombuffer(r["data"], dtype if last is None else np.uint8) for r in level.toLocalIterator()}
+        group = F.pmod(F.spark_partition_id(), F.lit(math.isqrt(width)))
+        level = _added(level.withColumn("part", group).repartition(width, "block", "part"), wide)
+    level = _added(level.repartition(blocks, "block"), wide, last)
+    return {r["block"]: np.frombuffer(r["data"], wide if last is None else np.uint8) for r in level.toLocalIterator()}
 
 
 def bounded_texts(docs: DataFrame, wanted: DataFrame, columns: str, max_bytes: int) -> DataFrame:
@@ -162,6 +159,8 @@ def fit_in_task(rows: DataFrame, fit):
         held = list(batches)
         if held:
             yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(fit(pa.Table.from_batches(held)), 5)], pa.binary())], names=["model"])
+            held.clear()
+            release()
 
     found = rows.repartition(1).mapInArrow(run, "model binary").collect()
     return pickle.loads(found[0]["model"]) if found else None

@@ -201,7 +201,7 @@ def score_documents(docs: DataFrame, model: QualityModel, name: str = "score") -
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = known.value
         for batch in batches:
-            for part in T.chunks(batch, limit=1 << 20):
+            for part in T.chunks(batch, limit=1 << 18):
                 values = m.score(np.clip(features(part.column(at), m.words, m.weights, m.shapes), m.mean - 8 * m.scale, m.mean + 8 * m.scale))
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(values, pa.float64())], names=[*part.schema.names, name])
 

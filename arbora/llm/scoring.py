@@ -138,7 +138,7 @@ def learn_classes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 counts += np.bincount(e, minlength=rows + 1)
         yield _emit([context, counts], np.float64)
 
-    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float64)
+    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float64, 2)
     if not found:
         return np.ones(rows, np.int64), np.zeros(rows + 1)
     context, counts = found[0].reshape(rows, -1), found[1]
@@ -183,7 +183,7 @@ def gradient_round(docs: DataFrame, model: Model, rate: float, batch_tokens: int
         blocks = np.split(mine.weights * np.float32(seen), BLOCKS)
         yield _emit([*blocks, mine.bias * seen, np.array([seen])])
 
-    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float32)
+    found = sum_arrays(docs.select("text").mapInArrow(run, "block int, data binary"), np.float32, BLOCKS + 2)
     if not found or found[BLOCKS + 1][0] == 0:
         return model
     n = found[BLOCKS + 1][0]

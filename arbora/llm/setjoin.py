@@ -44,8 +44,8 @@ from .frames import connected, cuts, free_name, range_bits, settle, sum_arrays,
 
 SHINGLE = 4
 PERCENT = 85
-TABLE_BITS = 20
-FLUSH = 1 << 20
+TABLE_BITS, TABLE_BLOCKS = 20, 16
+FLUSH = 1 << 19
 RANGE_BYTES = 16 << 20
 #: Turns in which each set meets one partner, before what is left is compared in full.
 TURNS = 4
@@ -100,8 +100,10 @@ def facts(docs: DataFrame) -> DataFrame:
                 h, first = shingle_sets(part.column(2))
                 counts += np.bincount(_slots(h), minlength=1 << TABLE_BITS).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(np.diff(first), pa.int64()), pa.array(signatures(h, first)), pa.nulls(part.num_rows, pa.binary())], names=names)
-        if counts.any():
-            yield pa.RecordBatch.from_arrays([*(pa.nulls(1, pa.int64()) for _ in range(4)), pa.array([counts.astype(np.int64).tobytes()], pa.binary())], names=names)
+        if counts.any():  # n numbers the blocks of the table
+            blocks = np.split(counts, TABLE_BLOCKS)
+            none = pa.nulls(TABLE_BLOCKS, pa.int64())
+            yield pa.RecordBatch.from_arrays([none, none, pa.array(range(TABLE_BLOCKS), pa.int64()), none, pa.array([x.tobytes() for x in blocks], pa.binary())], names=names)
 
     return docs.select("doc_id", text_key().alias("key"), "text").mapInArrow(run, "doc_id long, key long, n long, sig long, data binary")
 
@@ -389,7 +391,8 @@ def _listed(docs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame, DataFr
     """Rows with their sets' signatures, prefix lists of the distinct sets, each set's first row, and the sets in lists."""
     spark = docs.sparkSession
     every = settle(facts(docs), "set-facts")
-    found = sum_arrays(every.where("data is not null").select(F.lit(0).alias("block"), "data"), np.int64, ranks).get(0, np.zeros(1 << TABLE_BITS, np.uint8))
+    blocks = sum_arrays(every.where("data is not null").select(F.col("n").cast("int").alias("block"), "data"), np.int32, TABLE_BLOCKS, ranks)
+    found = np.concatenate([blocks[i] for i in range(TABLE_BLOCKS)]) if blocks else np.zeros(1 << TABLE_BITS, np.uint8)
     hot = max(int(np.median(found)) + HOT_STEPS, HOT_RANK)
     slots = spark.sparkContext.broadcast(found)
     rows = every.where("data is null").select("doc_id", "key", "n", "sig")

@@ -7,6 +7,7 @@ Null texts count as empty ones.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -14,6 +15,8 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+_trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+
 #: Bytes that end a word: white space x20, x09-x0D.
 SPACE = np.zeros(256, bool)
 SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
@@ -69,8 +72,12 @@ class Words:
         return np.repeat(np.arange(len(self.first) - 1), self.counts)
 
 
-def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
-    """Slices of a batch with about `limit` text bytes each; a longer document is a slice alone."""
+def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch with about `limit` text bytes each; a longer document is a slice alone.
+
+    Behind the last one free memory goes back to the system: workers are used again by later
+    stages, beside the memory of their executor.
+    """
     if not batch.num_rows:
         return
     sizes = pc.fill_null(pc.binary_length(batch.column(batch.schema.get_field_index(column))), 0).to_numpy(zero_copy_only=False)
@@ -81,6 +88,14 @@ def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = 4 << 20) ->
             low, total = i, 0
         total += int(size)
     yield batch.slice(low)
+    release()
+
+
+def release() -> None:
+    """Give memory that arrays have left to the system, where the C library can."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
 
 
 def buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
