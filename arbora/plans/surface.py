@@ -223,9 +223,9 @@ def rel_intersect_all(s, d):
     return t.where("doc_id % 2 = 0").select("lang").intersectAll(t.where("doc_id % 2 = 1").select("lang"))
 
 
-@query("select c_custkey as k from customer except select o_custkey from orders")
+@query("select c_custkey as k from customer except select s_suppkey from supplier")
 def rel_except(s, d):
-    return read_table(s, d, "customer").select(F.col("c_custkey").alias("k")).subtract(read_table(s, d, "orders").select(F.col("o_custkey").alias("k")))
+    return read_table(s, d, "customer").select(F.col("c_custkey").alias("k")).subtract(read_table(s, d, "supplier").select(F.col("s_suppkey").alias("k")))
 
 
 @query("(select o_custkey as k from orders except all select c_custkey from customer) union all (select c_custkey from customer except all select o_custkey from orders)")
