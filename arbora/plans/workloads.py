@@ -80,18 +80,24 @@ items as (select doc_id::bigint as item from documents),
 sets as (select doc_id::bigint as item, list_distinct({WORDS_SQL}) as ws from documents),""" + JACCARD_SQL.format(limit=400_000)
 
 
-def heads(table: DataFrame, item, text: str = "text") -> DataFrame:
-    """item, words: the first twenty words of texts with eight or more; equal heads are one item."""
-    t = table.select(item.cast("long").alias("item"), F.slice(words(F.col(text)), 1, 20).alias("words")).where(F.size("words") >= 8)
+def records(table: DataFrame, item, text: str = "text") -> DataFrame:
+    """item, words: whole texts with at least one word; equal word lists are one item, the least."""
+    t = table.select(item.cast("long").alias("item"), words(F.col(text)).alias("words")).where(F.size("words") > 0)
     return t.groupBy("words").agg(F.min("item").alias("item")).select("item", "words")
 
 
-HEADS_SQL = """
+def _address_table(spark, folder) -> DataFrame:
+    c, n, r = (read_table(spark, folder, x) for x in ("customer", "nation", "region"))
+    t = c.join(n, c["c_nationkey"] == n["n_nationkey"]).join(r, n["n_regionkey"] == r["r_regionkey"])
+    return t.select("c_custkey", F.concat_ws(" ", "c_name", "n_name", "r_name", "c_mktsegment").alias("text"))
+
+
+ADDRESS_ROWS_SQL = "select c_custkey::bigint as item, concat_ws(' ', c_name, n_name, r_name, c_mktsegment) as text from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey"
+RECORDS_SQL = """
 raw as ({source}),
-cut as (select item, ws[1:20] as ws from raw where len(ws) >= 8),
-heads as (select min(item) as item, ws from cut group by ws),"""
+records as (select min(item) as item, ws from raw where len(ws) > 0 group by ws),"""
 COPIES_SQL = """
-many as (select item, ws, len(ws) as n, unnest(range(0, {last})) as k from heads),
+many as (select item, ws, len(ws) as n, unnest(range(0, {last})) as k from records),
 copies as (select item * 10 + k as item, item as origin, list_transform(ws, lambda w, i: case when k > 0 and (i - 1 = (7 * item + 3 * k) % n or i - 1 = (11 * item + k * k) % n)
   then case when (item + k) % 2 = 0 then w || 'q' || k when length(w) > 1 then substring(w, 2) else 'z' end else w end) as ws from many),
 items as (select item from copies),
@@ -99,10 +105,11 @@ sets as (select item, list_distinct(ws) as ws from copies),"""
 ZIPF_SQL = "case when (item * 7919 + 104729) % 100003 < 83500 then 1 when (item * 7919 + 104729) % 100003 < 93900 then 2 when (item * 7919 + 104729) % 100003 < 97000 then 3 when (item * 7919 + 104729) % 100003 < 98300 then 4 when (item * 7919 + 104729) % 100003 < 99000 then 5 when (item * 7919 + 104729) % 100003 < 99400 then 6 when (item * 7919 + 104729) % 100003 < 99650 then 7 when (item * 7919 + 104729) % 100003 < 99800 then 8 when (item * 7919 + 104729) % 100003 < 99900 then 9 else 10 end"
 
 SOURCES: dict[str, tuple[Callable, str]] = {
-    "documents": (lambda s, d: heads(read_table(s, d, "documents"), F.col("doc_id")), f"select doc_id::bigint as item, {WORDS_SQL} as ws from documents"),
-    "conversations": (lambda s, d: heads(read_table(s, d, "conversations").where("role = 'user'"), F.col("conv_id") * 1000 + F.col("turn")), f"select (conv_id * 1000 + turn)::bigint as item, {WORDS_SQL} as ws from conversations where role = 'user'"),
-    "benchmark": (lambda s, d: heads(read_table(s, d, "benchmark"), F.col("item_id")), f"select item_id::bigint as item, {WORDS_SQL} as ws from benchmark"),
-    "parts": (lambda s, d: heads(read_table(s, d, "part").select("p_partkey", F.concat_ws(" ", "p_name", "p_brand", "p_type", "p_name").alias("text")), F.col("p_partkey")), "select p_partkey::bigint as item, list_filter(regexp_split_to_array(lower(concat_ws(' ', p_name, p_brand, p_type, p_name)), '[^\\p{L}\\p{N}]+'), lambda w: w <> '') as ws from part"),
+    "documents": (lambda s, d: records(read_table(s, d, "documents"), F.col("doc_id")), f"select doc_id::bigint as item, {WORDS_SQL} as ws from documents"),
+    "conversations": (lambda s, d: records(read_table(s, d, "conversations").where("role = 'user'"), F.col("conv_id") * 1000 + F.col("turn")), f"select (conv_id * 1000 + turn)::bigint as item, {WORDS_SQL} as ws from conversations where role = 'user'"),
+    "benchmark": (lambda s, d: records(read_table(s, d, "benchmark"), F.col("item_id")), f"select item_id::bigint as item, {WORDS_SQL} as ws from benchmark"),
+    "parts": (lambda s, d: records(read_table(s, d, "part").select("p_partkey", F.concat_ws(" ", "p_name", "p_brand", "p_type").alias("text")), F.col("p_partkey")), f"select item, {WORDS_SQL} as ws from (select p_partkey::bigint as item, concat_ws(' ', p_name, p_brand, p_type) as text from part)"),
+    "addresses": (lambda s, d: records(_address_table(s, d), F.col("c_custkey")), f"select item, {WORDS_SQL} as ws from ({ADDRESS_ROWS_SQL})"),
     "people": (lambda s, d: gen.synthetic_people(read_table(s, d, "supplier"), "s_suppkey"), "select s_suppkey::bigint as item, list_transform(range(0, 12), lambda i: substring(md5(s_suppkey || '-' || i), 1, 8)) as ws from supplier"),
 }
 
@@ -121,7 +128,7 @@ def _duplicates(source: str, zipf: bool, limit: int):
 
 
 def _duplicates_sql(source: str, zipf: bool, limit: int) -> str:
-    return HEADS_SQL.format(source=SOURCES[source][1]) + COPIES_SQL.format(last=ZIPF_SQL if zipf else 10) + JACCARD_SQL.format(limit=limit)
+    return RECORDS_SQL.format(source=SOURCES[source][1]) + COPIES_SQL.format(last=ZIPF_SQL if zipf else 10) + JACCARD_SQL.format(limit=limit)
 
 
 def _titles(spark, folder):
@@ -132,8 +139,8 @@ def _titles(spark, folder):
 
 TITLES_SQL = f"""
 raw as ({SOURCES['documents'][1]}), raw2 as ({SOURCES['benchmark'][1]}),
-heads as (select min(item) as item, ws[1:20] as ws from raw where len(ws) >= 8 group by 2 union all select min(item) + 1000000000, ws[1:20] from raw2 where len(ws) >= 8 group by 2),
-items as (select item from heads), sets as (select item, list_distinct(ws) as ws from heads),""" + JACCARD_SQL.format(limit=400_000)
+records as (select min(item) as item, ws from raw where len(ws) > 0 group by ws union all select min(item) + 1000000000, ws from raw2 where len(ws) > 0 group by ws),
+items as (select item from records), sets as (select item, list_distinct(ws) as ws from records),""" + JACCARD_SQL.format(limit=400_000)
 
 
 def _links(spark, folder):
@@ -191,14 +198,12 @@ items as (select item from recs), sets as (select item, list_distinct({WORDS_SQL
 
 
 def _addresses(spark, folder):
-    c, n, r = (read_table(spark, folder, x) for x in ("customer", "nation", "region"))
-    t = c.join(F.broadcast(n), c["c_nationkey"] == n["n_nationkey"]).join(F.broadcast(r), n["n_regionkey"] == r["r_regionkey"])
-    t = t.groupBy(F.concat_ws(" ", "c_name", "n_name", "r_name", "c_mktsegment").alias("text")).agg(F.min("c_custkey").cast("long").alias("item"))
+    t = _address_table(spark, folder).groupBy("text").agg(F.min("c_custkey").cast("long").alias("item"))
     return t.select("item"), sim.jaccard_edges(t.select("item", char_ngrams(F.col("text"), 3).alias("tokens")), 200_000)
 
 
-ADDRESSES_SQL = """
-recs as (select min(c_custkey)::bigint as item, concat_ws(' ', c_name, n_name, r_name, c_mktsegment) as text from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by 2),
+ADDRESSES_SQL = f"""
+recs as (select min(item) as item, text from ({ADDRESS_ROWS_SQL}) group by 2),
 items as (select item from recs), sets as (select item, list_distinct(list_transform(range(1, length(text) - 1), lambda i: substring(text, i, 3))) as ws from recs),""" + JACCARD_SQL.format(limit=200_000)
 
 
@@ -233,7 +238,7 @@ WORKLOADS: dict[str, Workload] = {
         *(
             Workload(f"{kind}_{source}{suffix}", _duplicates(source, kind == "zipf", limit), _duplicates_sql(source, kind == "zipf", limit), MICRO, limit)
             for source in SOURCES
-            for kind, suffix, limit in (("uniform", "", 400_000), ("zipf", "", 400_000), *((("uniform", "_02", 200_000),) if source == "documents" else ()))
+            for kind, suffix, limit in (("uniform", "", 400_000), ("zipf", "", 400_000), ("uniform", "_02", 200_000))
         ),
         *(Workload(f"spokes{du}", _spokes(du), _spokes_sql(du), MICRO, 80_000) for du in (1, 3, 9)),
     )
