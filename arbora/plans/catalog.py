@@ -32,7 +32,7 @@ def _edges(w):
     return run
 
 
-for _name in ("copurchase", "points", "documents", "titles", "links", "bipartite", "vectors", "triples", "uniform_documents", "zipf_documents", "uniform_documents_02", "uniform_conversations", "zipf_conversations", "uniform_benchmark", "zipf_benchmark", "uniform_parts", "zipf_parts", "uniform_people", "zipf_people", "spokes9"):
+for _name in ("copurchase", "points", "documents", "titles", "links", "bipartite", "vectors", "triples", "uniform_documents", "zipf_documents", "uniform_documents_02", "uniform_conversations", "zipf_conversations", "uniform_benchmark", "zipf_benchmark", "uniform_parts", "zipf_parts", "uniform_people", "zipf_people", "addresses", "uniform_addresses", "zipf_addresses", "uniform_conversations_02", "uniform_benchmark_02", "uniform_parts_02", "uniform_people_02", "uniform_addresses_02", "spokes1", "spokes3", "spokes9"):
     _w = WORKLOADS[_name]
     _add(f"g_{_name}_edges", _edges(_w), O.graph(_w).split("\ne as")[0].rstrip(",") + " select lo::bigint as lo, hi::bigint as hi, d::bigint as d from pairs")
 
@@ -136,16 +136,27 @@ for _name, _methods in {
     "triples": ("capped",),
     "uniform_conversations": ("capped",),
     "zipf_conversations": ("capped",),
-    "uniform_benchmark": ("capped", "single"),
+    "uniform_benchmark": ("capped",),
+    "zipf_benchmark": ("capped",),
     "uniform_people": ("mutual", "capped"),
+    "zipf_people": ("capped",),
+    "uniform_parts": ("capped",),
+    "zipf_parts": ("capped",),
+    "addresses": ("capped",),
+    "uniform_addresses": ("capped",),
+    "zipf_addresses": ("capped",),
+    "uniform_conversations_02": ("capped",),
+    "uniform_benchmark_02": ("capped",),
+    "uniform_parts_02": ("capped",),
+    "uniform_people_02": ("capped",),
+    "uniform_addresses_02": ("capped",),
     "spokes9": ("mutual", "capped"),
+    "six_items": ("sequential", "mutual", "capped", "radius", "random", "single"),
 }.items():
     _w = WORKLOADS[_name]
     for _m in _methods:
         _method, _, _kind = _m.partition("_")
         _options = {}
-        if _method == "single" and _name != "spokes9":
-            continue  # one round for each merge: measured in tests on small graphs
         if _method in ("presplit", "pruned"):
             _options, _method = {"presplit" if _method == "presplit" else "prune": True}, "capped"
         _kind = _kind or "average"
@@ -193,6 +204,8 @@ _add("m_partition_footprint", _stage(WORKLOADS["points"], lambda e, k, w: M.part
 _add("m_partition_overlap", _stage(WORKLOADS["points"], lambda e, k, w: M.overlap(P.capped_partitions(e, k, w.theta, *w.caps))))
 _g = O.graph(WORKLOADS["points"])
 _w = WORKLOADS["points"]
+_parts = f"parts as (select lo as hub, lo as member from mutual union all select m.lo, ranked.u from mutual m join ranked on ranked.v = m.lo where r <= {_w.caps[0]})"
+ORACLES["m_partition_footprint"] = _g + f", {_parts}, lens as (select v, least(count(*), {_w.caps[1]}) as n from ranked group by v), per as (select hub, count(*) as members, sum(n)::bigint as entries from parts join lens on member = v group by hub) select count(*) as hubs, max(members) as most_members, sum(entries)::bigint as entries, max(entries) * 40 as largest_bytes from per"
 ORACLES["m_partition_overlap"] = _g + f", parts as (select lo as hub, lo as member from mutual union all select m.lo, ranked.u from mutual m join ranked on ranked.v = m.lo where r <= {_w.caps[0]}) select count(*) as copies, count(distinct member) as clusters from parts"
 
 
@@ -234,10 +247,13 @@ _add("m_cut_dendrogram", _m_cut, O.mutual_rounds(_replace(WORKLOADS["points"], t
 _add("d_inequality_violations", _stage(WORKLOADS["points"], lambda e, k, w: G.inequality_violations(e, k).agg(F.count("*").alias("violations"))), "select 0::bigint as violations")
 _add("d_triangle_violations", _stage(WORKLOADS["points"], lambda e, k, w: G.triangle_violations(e, k).agg(F.count("*").alias("violations"))), "select 0::bigint as violations")
 
+from . import theory as _theory  # noqa: E402
+from . import experiments as _experiments  # noqa: E402
 from . import surface as _surface  # noqa: E402
 
-QUERIES |= _surface.QUERIES
-ORACLES |= _surface.ORACLES
+for _more in (_theory, _experiments, _surface):
+    QUERIES |= _more.QUERIES
+    ORACLES |= _more.ORACLES
 
 
 def entry(spark, folder):

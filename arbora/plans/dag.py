@@ -45,29 +45,49 @@ def contents(nodes: DataFrame) -> DataFrame:
         out = out.unionByName(edge)
 
 
-def weight_edges(nodes: DataFrame, edges: DataFrame, delta: int) -> DataFrame:
-    """src, dst: disjoint merged clusters of which a part of src was nearer to a part of dst than that part's sibling.
+def _nearer(nodes: DataFrame, edges: DataFrame, delta: int) -> tuple[DataFrame, DataFrame]:
+    """(node, dst): clusters outside dst that are nearer to a part of dst than its sibling; and the items of all clusters.
 
-    Average linkage over stored item distances; the part pairs are aggregated, so it is for small graphs.
+    Average linkage over stored item distances; pairs of clusters are aggregated, so it is for small graphs.
     """
     held = materialise(contents(nodes), "contents")
-    merged = nodes.where("left is not null").select("node", "left", "right", "dist", "label")
-    labels = nodes.select("node", F.col("label").alias("lab"), F.col("size").alias("sz"))
-    parts = merged.select(F.explode(F.array(F.struct(F.col("left").alias("part"), F.col("right").alias("sibling")), F.struct(F.col("right").alias("part"), F.col("left").alias("sibling")))).alias("p"), "node", "dist").select("node", "dist", "p.*")
+    named = nodes.select("node", "label", "size")
+    part = relatives(nodes).select(F.col("node").alias("part"), F.col("parent").alias("dst"), "sibling")
     both = edges.select(F.col("lo").alias("a"), F.col("hi").alias("b"), "dsum").unionByName(edges.select(F.col("hi").alias("a"), F.col("lo").alias("b"), "dsum"))
-    inside = parts.select("part").distinct()
-    a = held.join(inside, held["node"] == inside["part"]).select(F.col("part").alias("p1"), F.col("item").alias("a"))
-    b = held.join(inside, held["node"] == inside["part"]).select(F.col("part").alias("p2"), F.col("item").alias("b"))
-    sums = both.join(a, "a").join(b, "b").groupBy("p1", "p2").agg(F.sum("dsum").alias("s"), F.count("*").alias("n"))
-    n1, n2 = labels.select(F.col("node").alias("p1"), F.col("lab").alias("lab1"), F.col("sz").alias("n1")), labels.select(F.col("node").alias("p2"), F.col("lab").alias("lab2"), F.col("sz").alias("n2"))
-    d = sums.join(n1, "p1").join(n2, "p2").select("p1", "p2", F.struct(((F.col("s") + (F.col("n1") * F.col("n2") - F.col("n")) * delta).cast("double") / (F.col("n1") * F.col("n2"))).alias("dist"), F.least("lab1", "lab2").alias("l1"), F.greatest("lab1", "lab2").alias("l2")).alias("w"))
-    own = parts.join(labels.select(F.col("node").alias("part"), F.col("lab").alias("pl")), "part").join(labels.select(F.col("node").alias("sibling"), F.col("lab").alias("sl")), "sibling")
-    own = own.select(F.col("node").alias("dst"), F.col("part").alias("p2"), F.struct("dist", F.least("pl", "sl").alias("l1"), F.greatest("pl", "sl").alias("l2")).alias("own"))
-    src = parts.select(F.col("node").alias("src"), F.col("part").alias("p1"))
-    met = d.join(own, "p2").where(F.col("w") < F.col("own")).join(src, "p1").where("src <> dst").select("src", "dst").distinct()
-    x, y = held.select(F.col("node").alias("src"), "item"), held.select(F.col("node").alias("dst"), "item")
-    common = met.join(x, "src").join(y, ["dst", "item"]).select("src", "dst").distinct()
-    return met.join(common, ["src", "dst"], "left_anti")
+    a = held.select("node", F.col("item").alias("a"))
+    b = held.join(part.select(F.col("part").alias("node")), "node", "left_semi").select(F.col("node").alias("part"), F.col("item").alias("b"))
+    sums = both.join(a, "a").join(b, "b").groupBy("node", "part").agg(F.sum("dsum").alias("s"), F.count("*").alias("n"))
+    x = named.select("node", F.col("label").alias("lx"), F.col("size").alias("nx"))
+    y = named.select(F.col("node").alias("part"), F.col("label").alias("ly"), F.col("size").alias("ny"))
+    pairs = F.col("nx") * F.col("ny")
+    dist = (F.col("s") + (pairs - F.col("n")) * delta).cast("double") / pairs.cast("double")
+    seen = sums.join(x, "node").join(y, "part").select("node", "part", F.struct(dist.alias("dist"), F.least("lx", "ly").alias("l1"), F.greatest("lx", "ly").alias("l2")).alias("w"))
+    ends = nodes.select(F.col("node").alias("dst"), "dist").join(part, "dst")
+    z = named.select(F.col("node").alias("sibling"), F.col("label").alias("lz"))
+    own = ends.join(y, "part").join(z, "sibling").select("dst", "part", F.struct("dist", F.least("ly", "lz").alias("l1"), F.greatest("ly", "lz").alias("l2")).alias("own"))
+    met = seen.join(own, "part").where(F.col("w") < F.col("own")).select("node", "dst").distinct()
+    return materialise(_disjoint(met, held), "nearer"), held
+
+
+def _disjoint(pairs: DataFrame, held: DataFrame) -> DataFrame:
+    x, y = held.select("node", "item"), held.select(F.col("node").alias("dst"), "item")
+    common = pairs.join(x, "node").join(y, ["dst", "item"]).select("node", "dst").distinct()
+    return pairs.join(common, ["node", "dst"], "left_anti")
+
+
+def weight_edges(nodes: DataFrame, edges: DataFrame, delta: int) -> DataFrame:
+    """src, dst: disjoint merged clusters of which a part of src was nearer to a part of dst than that part's sibling."""
+    near, held = _nearer(nodes, edges, delta)
+    up = relatives(nodes).select("node", "parent")
+    met = near.join(up, "node").select(F.col("parent").alias("node"), "dst").where("node <> dst").distinct()
+    return _disjoint(met, held).select(F.col("node").alias("src"), "dst")
+
+
+def path_violations(nodes: DataFrame, edges: DataFrame, delta: int) -> DataFrame:
+    """node, dst of nearer clusters whose parent has no weight edge to dst: none if every one must merge first."""
+    near, _ = _nearer(nodes, edges, delta)
+    up = relatives(nodes).select("node", F.col("parent").alias("src"))
+    return near.join(up, "node", "left").join(weight_edges(nodes, edges, delta), ["src", "dst"], "left_anti").select("node", "dst")
 
 
 def lengths(nodes: DataFrame, edges: DataFrame, start: DataFrame | None = None) -> DataFrame:
@@ -111,4 +131,4 @@ def frontier(membership: DataFrame, mappings: list[DataFrame], items: DataFrame)
     return out
 
 
-__all__ = ["nodes", "subset_edges", "contents", "weight_edges", "lengths", "is_acyclic", "relatives", "frontier"]
+__all__ = ["nodes", "subset_edges", "contents", "weight_edges", "path_violations", "lengths", "is_acyclic", "relatives", "frontier"]

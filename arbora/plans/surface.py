@@ -375,15 +375,3 @@ def st_incremental_clusters(s, d):
     w = WORKLOADS["points"]
     items, edges = w.load(s, d)
     return E.incremental_clusters(materialise(edges, "edges"), materialise(items, "items"), w.theta, w.linkage())
-
-
-@query()
-def d_lengths(s, d):
-    """len of every merge of the six-item example and of its weight edges: node, len."""
-    from . import dag
-    from .fixtures import six_items
-
-    items, edges, theta, linkage = six_items(s)
-    nodes = materialise(dag.nodes(materialise(S.dendrogram(edges, theta, linkage), "dendrogram"), items), "nodes")
-    arcs = dag.subset_edges(nodes).unionByName(dag.weight_edges(nodes, edges, linkage.delta))
-    return dag.lengths(nodes, arcs)

@@ -17,6 +17,7 @@ from ..operators.graph import Linkage, item_edges
 from ..sources import generators as gen
 from ..sources import similarity as sim
 from ..sources.storage import read_table
+from .fixtures import SIX_ITEMS
 
 MICRO = 1_000_000
 WORDS_SQL = "list_filter(regexp_split_to_array(lower(text), '[^\\p{L}\\p{N}]+'), lambda w: w <> '')"
@@ -223,6 +224,16 @@ items as (select h + i as item from base, unnest(range(0, {du + 1})) as u(i)),
 pairs as (select h + i as lo, h + j as hi, case when i = 0 then (30 + j) * 1000 else 60000 end as d from base, unnest(range(0, {du + 1})) as u(i), unnest(range(0, {du + 1})) as x(j) where i < j)"""
 
 
+def _six_items(spark, folder):
+    pairs = spark.createDataFrame([(a, b, d * 1000) for (a, b), d in SIX_ITEMS.items()], "lo long, hi long, d long")
+    return pairs.select(F.explode(F.array("lo", "hi")).alias("item")).distinct(), pairs
+
+
+SIX_ITEMS_SQL = f"""
+pairs as (select * from (values {', '.join(f'({a}::bigint, {b}::bigint, {d * 1000}::bigint)' for (a, b), d in SIX_ITEMS.items())}) as t(lo, hi, d)),
+items as (select lo as item from pairs union select hi from pairs)"""
+
+
 WORKLOADS: dict[str, Workload] = {
     w.name: w
     for w in (
@@ -240,6 +251,7 @@ WORKLOADS: dict[str, Workload] = {
             for source in SOURCES
             for kind, suffix, limit in (("uniform", "", 400_000), ("zipf", "", 400_000), ("uniform", "_02", 200_000))
         ),
+        Workload("six_items", _six_items, SIX_ITEMS_SQL, 100_000, 80_000, (4, 4)),
         *(Workload(f"spokes{du}", _spokes(du), _spokes_sql(du), MICRO, 80_000) for du in (1, 3, 9)),
     )
 }
