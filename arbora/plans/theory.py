@@ -46,7 +46,7 @@ def _rows(columns: str, *rows: str) -> str:
 
 # items 1 to 6; 7 = {1, 3}, 8 = {1, 2, 3}, 9 = {4, 5}, 10 = {4, 5, 6}
 @query(
-    "select i as node, null::bigint as "left", null::bigint as "right", i as label, 1::bigint as size, 0::double as dist from range(1, 7) as t(i) union all "
+    'select i as node, null::bigint as "left", null::bigint as "right", i as label, 1::bigint as size, 0::double as dist from range(1, 7) as t(i) union all '
     + _rows('node, "left", "right", label, size, dist', "(7::bigint, 1::bigint, 3::bigint, 3::bigint, 2::bigint, 30000::double)", "(8, 2, 7, 3, 3, 50000)", "(9, 4, 5, 5, 2, 57000)", "(10, 9, 6, 6, 3, 62500)")
 )
 def d_nodes(s, d):
