@@ -70,6 +70,16 @@ tok as (select item, len(ws) as n, unnest(ws) as t from sets),
 met as (select a.item as lo, b.item as hi, count(*) as i, max(a.n) as na, max(b.n) as nb from tok a join tok b on a.t = b.t and a.item < b.item and 1000000 * least(a.n, b.n) >= (1000000 - {limit}) * greatest(a.n, b.n) group by 1, 2),
 pairs as (select lo, hi, (1000000 * (na + nb - 2 * i)) // (na + nb - i) as d from met where (1000000 * (na + nb - 2 * i)) // (na + nb - i) <= {limit})"""
 
+#: The same pairs where common words are held by very many sets: only the rare words of a set meet.
+PREFIX_SQL = """
+tok as (select item, len(ws) as n, unnest(ws) as t from sets),
+rare as (select t, count(*) as df from tok group by t),
+ranked as (select item, n, t, row_number() over (partition by item order by df, t) as r from tok join rare using (t)),
+prefix as (select * from ranked where r <= n - ceil(n * (1000000 - {limit}) / 1000000.0) + 1),
+near as (select distinct a.item as lo, b.item as hi from prefix a join prefix b on a.t = b.t and a.item < b.item and 1000000 * least(a.n, b.n) >= (1000000 - {limit}) * greatest(a.n, b.n) and (1 + least(a.n - a.r, b.n - b.r)) * (2000000 - {limit}) >= (a.n + b.n) * (1000000 - {limit}) - 1000000),
+met as (select lo, hi, len(list_intersect(x.ws, y.ws)) as i, len(x.ws) as na, len(y.ws) as nb from near join sets x on lo = x.item join sets y on hi = y.item),
+pairs as (select lo, hi, (1000000 * (na + nb - 2 * i)) // (na + nb - i) as d from met where (1000000 * (na + nb - 2 * i)) // (na + nb - i) <= {limit})"""
+
 
 def _documents(spark, folder, limit=400_000):
     t = read_table(spark, folder, "documents").select(F.col("doc_id").cast("long").alias("item"), words(F.col("text")).alias("tokens"))
@@ -129,7 +139,8 @@ def _duplicates(source: str, zipf: bool, limit: int):
 
 
 def _duplicates_sql(source: str, zipf: bool, limit: int) -> str:
-    return RECORDS_SQL.format(source=SOURCES[source][1]) + COPIES_SQL.format(last=ZIPF_SQL if zipf else 10) + JACCARD_SQL.format(limit=limit)
+    pairs = PREFIX_SQL if source == "documents" and not zipf else JACCARD_SQL
+    return RECORDS_SQL.format(source=SOURCES[source][1]) + COPIES_SQL.format(last=ZIPF_SQL if zipf else 10) + pairs.format(limit=limit)
 
 
 def _titles(spark, folder):

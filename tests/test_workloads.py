@@ -4,6 +4,7 @@ from pyspark.sql import functions as F
 
 from arbora.operators import sequential as S
 from arbora.plans import dag, fixtures
+from arbora.plans import workloads as W
 from arbora.plans.workloads import records
 from arbora.sources import similarity as sim
 from arbora.sources.storage import materialise
@@ -40,3 +41,9 @@ def test_path_check_sees_a_missing_merge(spark):
     # without the merge of 1 and 3 item 1 is nearer to 6 than {4, 5} and never leaves
     without = materialise(dag.nodes(materialise(merges.where("label <> 3")), items))
     assert [r["node"] for r in dag.path_violations(without, edges, k.delta).collect()] == [1]
+
+
+def test_both_texts_of_near_pairs_agree(duck):
+    head = "with " + W.RECORDS_SQL.format(source=W.SOURCES["documents"][1]) + W.COPIES_SQL.format(last=10)
+    plain, prefix = (duck.sql(head + x.format(limit=400_000) + " select lo, hi, d from pairs order by all").fetchall() for x in (W.JACCARD_SQL, W.PREFIX_SQL))
+    assert plain == prefix and plain
