@@ -167,6 +167,25 @@ def test_substrings(spark, docs, table, empty):
     assert substrings.dedup_substrings(empty).count() == 0
 
 
+def test_runs_verify_and_compact():
+    u = lambda *x: np.array(x, np.uint64)
+    log = substrings.Runs()
+    assert log.ingest(u(5, 5, 9), u(1, 2, 1), np.array([3, 4, 4])).tolist() == [3, 4, 4]
+    # key 5 with check 3 is another window; 9 is known and not written again
+    assert log.ingest(u(5, 9, 5), u(3, 1, 2), np.array([7, 8, 8])).tolist() == [7, 4, 4]
+    assert [len(r[0]) for r in log.runs] == [3, 1]
+    log.compact()
+    assert [len(r[0]) for r in log.runs] == [3, 1]
+    log.compact(float("inf"))
+    assert [r.tolist() for r in log.runs[0]] == [[5, 5, 5, 9], [1, 2, 3, 1], [3, 4, 7, 4]]
+
+
+@pytest.mark.parametrize("batches", [1, 3, 9])
+def test_substrings_in_batches(spark, docs, table, batches):
+    got = substrings.dedup_substrings(table, bucket_bytes=4000, batches=batches)
+    assert rows_of(got, "doc_id", "n_words", "n_removed", "kept_sha256") == brute.substrings(docs)
+
+
 def test_substring_log(spark, docs):
     unique = [d for i, d in enumerate(docs) if d not in docs[:i]]
     log, got = substrings.Log(spark), []
