@@ -296,8 +296,8 @@ def remove_repeats(dealt: DataFrame, reply: DataFrame) -> DataFrame:
     return dealt.groupBy("bucket").cogroup(reply.groupBy("bucket")).applyInArrow(run, RESULT + ", kept string")
 
 
-def ascending(docs: DataFrame, n: int, batches: int) -> tuple[DataFrame, int]:
-    """doc_id, text and bucket, and the buckets of a batch: a later batch has no smaller id than an earlier one.
+def ascending(docs: DataFrame, n: int, batches: int) -> tuple[DataFrame, int, int]:
+    """doc_id, text and bucket, the buckets of a batch and of all: a later batch has no smaller id than an earlier one.
 
     Cuts between batches are approximate quantiles of the ids; null ids are in the last batch.
     """
@@ -306,12 +306,11 @@ def ascending(docs: DataFrame, n: int, batches: int) -> tuple[DataFrame, int]:
     per = max(1, -(-n // (len(between) + 1)))
     batch = sum((F.coalesce(F.col("doc_id") >= x, F.lit(True)).cast("int") for x in between), F.lit(0))
     bucket = batch * per + F.pmod(F.xxhash64("doc_id"), F.lit(per)).cast("int")
-    return plain.withColumn("bucket", bucket.cast("int")).repartition(per * (len(between) + 1), "bucket"), per
+    return plain.withColumn("bucket", bucket.cast("int")).repartition(per * (len(between) + 1), "bucket"), per, per * (len(between) + 1)
 
 
 def dedup_substrings(docs: DataFrame, bucket_bytes: int = BUCKET_BYTES, batches: int = BATCHES) -> DataFrame:
-    n = planned_buckets(docs, bucket_bytes)
-    dealt, per = ascending(docs, n, batches)
+    dealt, per, n = ascending(docs, planned_buckets(docs, bucket_bytes), batches)
     bits = range_bits(n)
     shared = shared_prints(print_runs(dealt, bits)).repartition(n, "bucket")
     first = first_documents(window_runs(dealt, shared, bits), per).repartition(n, "bucket")
