@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import text as T
-from .frames import bucketed, cuts, held_out, planned_buckets, range_bits, sum_arrays, table
+from .frames import bucketed, cuts, held_out, planned_buckets, range_bits, sum_arrays, table, text_bytes
 
 CLASSES = 32
 ENDING_BITS, ENDING_DIM = 12, 32
@@ -39,6 +39,7 @@ TABLE_BITS = 14
 BLOCKS = 16
 SMOOTH = 0.1
 BUCKET_BYTES = 12 << 20
+TASK_BYTES = 64 << 20
 END = np.uint64(0x5E17E5E17E5E17E5)
 END_CLASS = 0
 NO_WORD = np.uint64(0x0B0B0B0B0B0B0B0B)
@@ -97,13 +98,32 @@ def feature_rows(t: Tokens, cls: np.ndarray) -> np.ndarray:
     return np.stack([(k >> np.uint64(64 - TABLE_BITS)).astype(np.int64) for k in keys], axis=1)
 
 
-def log_classes(rows: np.ndarray, model: Model) -> np.ndarray:
-    """Natural log probability of every class."""
+def _raw(rows: np.ndarray, model: Model) -> np.ndarray:
+    """Logits of every class, the largest 0."""
     z = model.bias + model.weights[rows[:, 0]]
     for j in range(1, rows.shape[1]):
         z += model.weights[rows[:, j]]
     z -= z.max(axis=1, keepdims=True)
-    return z - np.log(np.exp(z).sum(axis=1, keepdims=True))
+    return z
+
+
+def class_shares(rows: np.ndarray, model: Model) -> np.ndarray:
+    """Probability of every class."""
+    z = _raw(rows, model)
+    np.exp(z, out=z)
+    z /= z.sum(axis=1, keepdims=True)
+    return z
+
+
+def log_class(rows: np.ndarray, cls: np.ndarray, model: Model, block: int = 8192) -> np.ndarray:
+    """Natural log probability of each token's class, in blocks that stay in a core's cache."""
+    out = np.empty(len(cls))
+    for low in range(0, len(cls), block):
+        z, c = _raw(rows[low : low + block], model), cls[low : low + block]
+        own = z[np.arange(len(c)), c]
+        np.exp(z, out=z)
+        out[low : low + block] = own - np.log(z.sum(axis=1))
+    return out
 
 
 def _slice(docs: DataFrame, n: int, slices: int) -> DataFrame:
@@ -118,9 +138,8 @@ def learn_classes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Class of each hashed ending, and how many tokens each ending has; sums are whole numbers, exact in any order."""
     rows = 1 << ENDING_BITS
     h = T.mix(np.arange(rows + 1, dtype=np.uint64), 9)
-    index = np.zeros((rows + 1, ENDING_DIM), np.float32)
-    for j in range(4):
-        index[np.arange(rows + 1), ((h >> np.uint64(8 * j)) % np.uint64(ENDING_DIM)).astype(np.int64)] += np.where((h >> np.uint64(40 + j)) & np.uint64(1), 1, -1)
+    place = np.stack([((h >> np.uint64(8 * j)) % np.uint64(ENDING_DIM)).astype(np.int64) for j in range(4)], axis=1)
+    sign = np.stack([np.where((h >> np.uint64(40 + j)) & np.uint64(1), 1.0, -1.0) for j in range(4)], axis=1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         context, counts = np.zeros((rows, 2 * ENDING_DIM), np.float64), np.zeros(rows + 1)
@@ -128,13 +147,9 @@ def learn_classes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
             for part in T.chunks(batch, limit=1 << 20):
                 t = tokens(part.column(0))
                 e = np.where(t.ending < 0, rows, t.ending)
-                near = np.zeros((len(e), 2 * ENDING_DIM), np.float32)
-                near[1:, :ENDING_DIM] = index[e[:-1]]
-                near[:-1, ENDING_DIM:] = index[e[1:]]
-                order = np.argsort(e, kind="stable")
-                one, low = np.unique(e[order], return_index=True)
-                sums = np.add.reduceat(near[order], low, axis=0) if len(e) else near
-                context[one[one < rows]] += sums[: (one < rows).sum()]
+                at = np.concatenate([e[1:, None] * (2 * ENDING_DIM) + place[e[:-1]], e[:-1, None] * (2 * ENDING_DIM) + ENDING_DIM + place[e[1:]]])
+                sums = np.bincount(at.ravel(), np.concatenate([sign[e[:-1]], sign[e[1:]]]).ravel(), (rows + 1) * 2 * ENDING_DIM)
+                context += sums.reshape(rows + 1, -1)[:rows]
                 counts += np.bincount(e, minlength=rows + 1)
         yield _emit([context, counts], np.float64)
 
@@ -170,11 +185,13 @@ def gradient_round(docs: DataFrame, model: Model, rate: float, batch_tokens: int
                 rows = feature_rows(t, cls)
                 for low in range(0, len(cls), batch_tokens):
                     r, y = rows[low : low + batch_tokens], cls[low : low + batch_tokens]
-                    g = np.exp(log_classes(r, mine)).astype(np.float32)
+                    g = class_shares(r, mine)
                     g[np.arange(len(y)), y] -= 1
-                    flat = r.ravel()
+                    flat = r.ravel().astype(np.uint16)  # rows below 2**TABLE_BITS: a radix sort
                     order = np.argsort(flat, kind="stable")
-                    one, begin = np.unique(flat[order], return_index=True)
+                    ranked = flat[order]
+                    begin = np.flatnonzero(np.concatenate(([True], ranked[1:] != ranked[:-1])))
+                    one = ranked[begin]
                     total = np.add.reduceat(g[order // r.shape[1]], begin, axis=0)
                     scale[one] += (total**2).mean(axis=1)
                     mine.weights[one] -= rate * total / np.sqrt(scale[one])[:, None]
@@ -191,7 +208,14 @@ def gradient_round(docs: DataFrame, model: Model, rate: float, batch_tokens: int
     return Model(model.classes, weights.astype(np.float32), (found[BLOCKS] / n).astype(np.float32))
 
 
+def tasks_for(docs: DataFrame) -> int:
+    """Every task of a round sends a table of weights, so small partitions are read in one task of about TASK_BYTES."""
+    width = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return max(1, width, -(-text_bytes(docs) // TASK_BYTES))
+
+
 def train(docs: DataFrame, rounds: int = 6, rate: float = 0.35) -> Model:
+    docs = docs.coalesce(tasks_for(docs))
     classes, counts = learn_classes(docs)
     prior = np.bincount(np.append(classes, END_CLASS), counts, CLASSES) + 1
     model = Model(classes, np.zeros((1 << TABLE_BITS, CLASSES), np.float32), np.log(prior / prior.sum()).astype(np.float32))
@@ -281,20 +305,19 @@ def score_texts(docs: DataFrame, train_rows, model: Model | None = None, bucket_
         distinct = sum(np.frombuffer(x, np.int64) for x in reply.column("distinct").to_pylist())
         summed = sum(np.frombuffer(x, np.int64) for x in reply.column("summed").to_pylist())
         total, kinds = int(summed.sum()), int(distinct.sum())
-        h, _, first = _bucket_tokens(group.column("text"))
+        h, ending, first = _bucket_tokens(group.column("text"))
         _, back = np.unique(h, return_inverse=True)
         c = counts[back]
         base = np.log10((c + SMOOTH) / (total + SMOOTH * (kinds + 1)))
         own = np.empty(len(h))
-        low = 0
-        for batch in group.select(["text"]).to_batches():
-            for part in T.chunks(batch, limit=1 << 20):
-                t = tokens(part.column(0))
-                cls = word_classes(t, m.classes)
-                logp = log_classes(feature_rows(t, cls), m)[np.arange(len(cls)), cls] / np.log(10)
-                high = low + len(cls)
-                own[low:high] = logp + np.log10((c[low:high] + SMOOTH) / (summed[cls] + SMOOTH * (distinct[cls] + 1)))
-                low = high
+        i = 0
+        while i + 1 < len(first):  # whole texts of about 200,000 tokens at a time
+            j = max(i + 1, int(np.searchsorted(first, first[i] + 200_000, "right")) - 1)
+            low, high = int(first[i]), int(first[j])
+            t = Tokens(h[low:high], ending[low:high], first[i : j + 1] - low)
+            cls = word_classes(t, m.classes)
+            own[low:high] = log_class(feature_rows(t, cls), cls, m) / np.log(10) + np.log10((c[low:high] + SMOOTH) / (summed[cls] + SMOOTH * (distinct[cls] + 1)))
+            i = j
         sums = lambda x: np.add.reduceat(x, first[:-1]) if len(first) > 1 else np.zeros(0)  # noqa: E731  every text has its end
         return pa.table(
             {
