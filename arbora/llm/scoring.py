@@ -39,7 +39,7 @@ TABLE_BITS = 14
 BLOCKS = 16
 SMOOTH = 0.1
 BUCKET_BYTES = 12 << 20
-TASK_BYTES = 64 << 20
+TASK_BYTES = 24 << 20
 END = np.uint64(0x5E17E5E17E5E17E5)
 END_CLASS = 0
 NO_WORD = np.uint64(0x0B0B0B0B0B0B0B0B)
@@ -107,12 +107,14 @@ def _raw(rows: np.ndarray, model: Model) -> np.ndarray:
     return z
 
 
-def class_shares(rows: np.ndarray, model: Model) -> np.ndarray:
+def class_shares(rows: np.ndarray, model: Model, block: int = 4096) -> np.ndarray:
     """Probability of every class."""
-    z = _raw(rows, model)
-    np.exp(z, out=z)
-    z /= z.sum(axis=1, keepdims=True)
-    return z
+    out = np.empty((len(rows), len(model.bias)), np.float32)
+    for low in range(0, len(rows), block):
+        z = _raw(rows[low : low + block], model)
+        np.exp(z, out=z)
+        np.divide(z, z.sum(axis=1, keepdims=True), out=out[low : low + block])
+    return out
 
 
 def log_class(rows: np.ndarray, cls: np.ndarray, model: Model, block: int = 8192) -> np.ndarray:
@@ -210,8 +212,7 @@ def gradient_round(docs: DataFrame, model: Model, rate: float, batch_tokens: int
 
 def tasks_for(docs: DataFrame) -> int:
     """Every task of a round sends a table of weights, so small partitions are read in one task of about TASK_BYTES."""
-    width = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return max(1, width, -(-text_bytes(docs) // TASK_BYTES))
+    return max(1, -(-text_bytes(docs) // TASK_BYTES))
 
 
 def train(docs: DataFrame, rounds: int = 6, rate: float = 0.35) -> Model:
