@@ -1,7 +1,9 @@
 """Queries whose rows come from a given table follow that table."""
 
 from arbora.plans import catalog
+from arbora.plans import rounds as R
 from arbora.plans.workloads import WORKLOADS
+from arbora.sources.storage import materialise
 
 
 def keys(spark, folder, table, column, values):
@@ -16,3 +18,12 @@ def test_spokes_are_around_the_suppliers(spark, tmp_path):
     assert catalog.QUERIES["g_spokes3_edges"](spark, d).count() == 12
     items, _ = WORKLOADS["spokes9"].build(spark, d)
     assert sorted(r["item"] for r in items.collect()) == [h + i for h in (5000, 900_000) for i in range(10)]
+
+
+def test_closed_forms_are_the_rounds_of_the_suppliers(spark, tmp_path):
+    d = keys(spark, tmp_path, "supplier", "s_suppkey", [5, 900, 7])
+    w = WORKLOADS["spokes9"]
+    items, edges = w.load(spark, d)
+    trace = R.cluster_mutual_rounds(materialise(edges), items, w.theta, w.linkage()).rounds
+    want = [tuple(r) for r in catalog.QUERIES["m_hub_spoke_expected"](spark, d).orderBy("round").collect()]
+    assert want == [(t["round"], t["clusters_in"], t["edges_in"], t["merges"]) for t in trace] and len(want) == 9
