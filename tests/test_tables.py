@@ -27,3 +27,10 @@ def test_closed_forms_are_the_rounds_of_the_suppliers(spark, tmp_path):
     trace = R.cluster_mutual_rounds(materialise(edges), items, w.theta, w.linkage()).rounds
     want = [tuple(r) for r in catalog.QUERIES["m_hub_spoke_expected"](spark, d).orderBy("round").collect()]
     assert want == [(t["round"], t["clusters_in"], t["edges_in"], t["merges"]) for t in trace] and len(want) == 9
+
+
+def test_range_is_that_of_the_parts(spark, tmp_path):
+    d = keys(spark, tmp_path / "some", "part", "p_partkey", [7, 4, 5])
+    assert sorted(r["item"] for r in catalog.QUERIES["rel_range_items"](spark, d).collect()) == [4, 5, 6, 7]
+    d = keys(spark, tmp_path / "none", "part", "p_partkey", [])
+    assert catalog.QUERIES["rel_range_items"](spark, d).isEmpty()
