@@ -1,6 +1,7 @@
 """The dendrogram of mutual rounds, for graphs that no single group takes."""
 
 from arbora.operators import sequential as S
+from arbora.operators.partition import radius_partitions
 from arbora.plans import theory
 from arbora.plans.rounds import dendrogram_of_rounds
 from arbora.sources.storage import materialise
@@ -29,3 +30,10 @@ def test_dependencies_of_a_graph_too_large_for_one_group(spark, monkeypatch):
     monkeypatch.setattr(S, "COMPONENT_EDGES", 10)
     monkeypatch.setattr(S.dendrogram, "__defaults__", (10, False))
     assert [tuple(r) for r in theory.d_points_acyclic(spark, SF).collect()] == [(0, True)]
+
+
+def test_radius_partitions_send_no_edges_to_every_task(spark):
+    w = theory.POINTS
+    _, edges = theory._loaded(w, spark, SF)
+    plan = radius_partitions(edges, w.linkage(), w.theta)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
