@@ -28,3 +28,23 @@ def test_verdict_by_lines_of_the_corpus(spark):
     t = spark.createDataFrame(docs, "doc_id long, text string")
     assert [r["kept"] for r in rules.quality_rules(t, common=10).collect()] == [False] * 14
     assert sum(r["kept"] for r in rules.quality_rules(t).collect()) == 12
+
+
+def test_long_lines_are_judged_by_the_corpus(spark):
+    # no length is left out: a line of 216 to 288 characters is boilerplate from twice as many texts on
+    line = "Visit our shop in the old town, open daily." * 8
+    chars = len(line.replace(" ", ""))
+    lost = lambda docs: {(r["doc_id"], r["lost_chars"]) for r in rules.quality_rules(spark.createDataFrame(docs, "doc_id long, text string"), common=10).collect()}
+    assert rules.SHORT < chars <= 2 * rules.SHORT
+    assert {n for _, n in lost(_docs(19, line))} == {0}
+    assert lost(_docs(20, line)) == {(i, chars) for i in range(20)}
+
+
+def test_white_space_and_marks_of_a_text(spark):
+    # each line by the rules alone, whatever other lines of its text hold
+    good = "A plain sentence,\twith\x0bwords enough\r to be kept here."
+    bad = ["A | B | C", "COOKIE settings, here.", "# a # b # c,", "Buy! now! here! again! please, yes!"]
+    docs = [(i, f"{good}\n {x}\x0c\n\n{good}") for i, x in enumerate(bad)] + [(9, good)]
+    got = {r["doc_id"]: (r["lost_chars"], r["word_chars"]) for r in rules.quality_rules(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    own = len("".join(good.split()))
+    assert got == {i: (len("".join(x.split())), 2 * own + len("".join(x.split()))) for i, x in enumerate(bad)} | {9: (0, own)}
