@@ -1,8 +1,11 @@
 """Queries whose rows come from a given table follow that table."""
 
+import uuid
+
 from arbora.plans import catalog
 from arbora.plans import rounds as R
 from arbora.plans.workloads import WORKLOADS
+from arbora.sources import storage
 from arbora.sources.storage import materialise
 
 
@@ -34,3 +37,13 @@ def test_range_is_that_of_the_parts(spark, tmp_path):
     assert sorted(r["item"] for r in catalog.QUERIES["rel_range_items"](spark, d).collect()) == [4, 5, 6, 7]
     d = keys(spark, tmp_path / "none", "part", "p_partkey", [])
     assert catalog.QUERIES["rel_range_items"](spark, d).isEmpty()
+
+
+def test_rounds_keep_the_edges_of_the_last_round_alone(spark, tmp_path, monkeypatch):
+    w = WORKLOADS["points"]
+    items, edges = w.load(spark, "/root/testdata/sf0.001")
+    monkeypatch.setattr(storage, "scratch", lambda _, name: f"{tmp_path}/{name}-{uuid.uuid4().hex}")
+    run = R.cluster_hub_rounds(edges, items, w.theta, w.linkage(), k_n=4, k_l=4)
+    assert run.rounds
+    assert len(list(tmp_path.glob("edges-*"))) == 1 and not list(tmp_path.glob("lists-*"))
+    assert run.edges.count() == spark.read.parquet(str(next(tmp_path.glob("edges-*")))).count()
